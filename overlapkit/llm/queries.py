@@ -5,10 +5,22 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from overlapkit.llm import secrets, simhash_trie
+from overlapkit.llm import decontam, piece_fst, secrets, simhash_trie, token_counts
 from overlapkit.llm.common import table
 
 
+def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts.token_counts(table(spark, sf_dir, "documents"))
+
+
+def op6_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return piece_fst.encode(table(spark, sf_dir, "documents"), ids=False)
+
+
+def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("items")
+
+
 def op8_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan(table(spark, sf_dir, "documents")).drop("redacted")
 
@@ -17,5 +29,5 @@ def op10_simhash_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_trie.simhash_components(table(spark, sf_dir, "documents")).select("doc_id", "fingerprint", "component_id")
 
 
-QUERIES = {f.__name__: f for f in (op8_secret_scans, op10_simhash_trie)}
+QUERIES = {f.__name__: f for f in (op3_token_counts, op6_sentencepiece, op7_decontamination, op8_secret_scans, op10_simhash_trie)}
 ORACLES: dict[str, str] = {}

@@ -106,8 +106,9 @@ def trie_components(fps: np.ndarray, cell: np.ndarray, second: np.ndarray | None
             l1, h1, l2, h2, e, d = stack.pop()
             same = l1 == l2
             keep = (e <= allowed) & (h1 > l1) & (h2 > l2) & ~(same & (h1 - l1 == 1))
+            l1, h1, l2, h2, e = (x[keep] for x in (l1, h1, l2, h2, e))
             # all leaves of both nodes are already in one part: nothing below can change it
-            keep &= ~((run[h1 - 1] == run[l1]) & (run[h2 - 1] == run[l2]) & (label[l1] == label[l2]))
+            keep = ~((run[h1 - 1] == run[l1]) & (run[h2 - 1] == run[l2]) & (label[l1] == label[l2]))
             l1, h1, l2, h2, e = (x[keep] for x in (l1, h1, l2, h2, e))
             if not len(l1):
                 continue
