@@ -5,10 +5,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from overlapkit.llm import decontam, piece_fst, secrets, simhash_trie, token_counts
+from overlapkit.llm import decontam, langid, piece_fst, secrets, simhash_trie, token_counts, toxicity
 from overlapkit.llm.common import table
 
 
+def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    net = toxicity.train(docs, labels.where(~langid.held_out("doc_id", 3, 1)))
+    out = toxicity.score(docs, net)
+    return out.select("doc_id", langid.held_out("doc_id", 3, 1).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
+
+
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(table(spark, sf_dir, "documents"))
 
@@ -25,9 +32,17 @@ def op8_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan(table(spark, sf_dir, "documents")).drop("redacted")
 
 
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    apart = langid.held_out("doc_id", 4, 2)
+    model = langid.train(docs.where(~apart))
+    out = langid.predict(docs, model)
+    return out.select("doc_id", langid.held_out("doc_id", 4, 2).alias("held_out"), "lang_pred", "score")
+
+
 def op10_simhash_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_trie.simhash_components(table(spark, sf_dir, "documents")).select("doc_id", "fingerprint", "component_id")
 
 
-QUERIES = {f.__name__: f for f in (op3_token_counts, op6_sentencepiece, op7_decontamination, op8_secret_scans, op10_simhash_trie)}
+QUERIES = {f.__name__: f for f in (op2_toxicity, op3_token_counts, op6_sentencepiece, op7_decontamination, op8_secret_scans, op9_language_id, op10_simhash_trie)}
 ORACLES: dict[str, str] = {}
