@@ -176,7 +176,6 @@ def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", mode
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         machine = PieceTransducer(PieceModel(*sent.value))
-        sent._value = None
         fallback = {x for x in machine.bytes if x >= 0}
         names = {i: str(i) for i in range(len(machine.out))}
         for whole in batches:
