@@ -23,6 +23,7 @@ import re
 from collections.abc import Iterator
 from itertools import chain
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -35,7 +36,7 @@ UNKNOWN_PENALTY = 10.0  # below the lowest score, as public decoders of the form
 class PieceTransducer:
     """Compiled machines of one model; encode() and decode() are their shortest paths and outputs."""
 
-    def __init__(self, model: PieceModel, memory_words: int = 200_000, memory_pairs: int = 400_000):
+    def __init__(self, model: PieceModel, memory_words: int = 400_000, memory_pairs: int = 600_000):
         if model.charsmap:
             raise NotImplementedError("only models without a character map in their normaliser are compiled")
         self.model, self.memory_words, self.memory_pairs = model, memory_words, memory_pairs
@@ -63,7 +64,7 @@ class PieceTransducer:
         self.words = re.compile(f"{SPACE}*[{known}]+|{SPACE}+|." if splits and not unpaired and known else "(?s:.+)", re.S)
         self.lowest = min(self.score.values(), default=0.0) - UNKNOWN_PENALTY
         self.paths: dict[str, tuple[int, ...]] = {}
-        self.pairs: dict[tuple[str, str], bool] = {}
+        self.pairs: dict[int, bool] = {}
 
     def normalise(self, text: str) -> str:
         m = self.model
@@ -73,42 +74,88 @@ class PieceTransducer:
             text = " " + text
         return text.replace(" ", SPACE) if m.escape else text
 
-    def _stay_apart(self, a: str, b: str) -> bool:
-        """Whether merging the characters of a and b ends with exactly these two pieces."""
-        known = self.pairs.get((a, b))
-        if known is None:
-            if len(self.pairs) >= self.memory_pairs:
-                self.pairs.clear()
-            score = self.score
-            parts = list(a + b)
-            cut = len(a)
-            known = True
-            while known:
-                best, at = -math.inf, -1
-                for i in range(len(parts) - 1):
-                    s = score.get(parts[i] + parts[i + 1])
-                    if s is not None and s > best:
-                        best, at = s, i
-                if at < 0:
-                    known = parts == [a, b]
-                    break
-                if sum(map(len, parts[:at])) < cut < sum(map(len, parts[: at + 2])) and sum(map(len, parts[: at + 1])) == cut:
-                    known = False  # a merge across the cut
-                parts[at : at + 2] = [parts[at] + parts[at + 1]]
-            self.pairs[(a, b)] = known
+    def _stay_apart(self, first: int, second: int) -> bool:
+        """Whether merging the characters of two pieces ends with exactly these two."""
+        if len(self.pairs) >= self.memory_pairs:
+            self.pairs.clear()
+        score, a, b = self.score, self.model.pieces[first], self.model.pieces[second]
+        parts, left = list(a + b), len(a)  # left: how many parts lie before the cut
+        gains = [score.get(x + y, -math.inf) for x, y in zip(parts, parts[1:])]
+        while gains:
+            best = max(gains)
+            if best == -math.inf:
+                break
+            at = gains.index(best)
+            if at == left - 1:  # a merge across the cut
+                self.pairs[first * len(self.out) + second] = False
+                return False
+            left -= at < left
+            parts[at : at + 2] = [parts[at] + parts[at + 1]]
+            del gains[at]
+            if at:
+                gains[at - 1] = score.get(parts[at - 1] + parts[at], -math.inf)
+            if at < len(gains):
+                gains[at] = score.get(parts[at] + parts[at + 1], -math.inf)
+        known = self.pairs[first * len(self.out) + second] = parts == [a, b]
         return known
 
+    def _finite_path(self, word: str) -> tuple[int, ...]:
+        """The only path of finite weight under pair weights, searched from long arcs to short ones.
+
+        The pieces of a prefix are determined by the prefix, so a place from which the end
+        could not be reached once need not be entered again.
+        """
+        n, size, pairs, trie = len(word), len(self.out), self.pairs, self.trie
+        s, last, hits = 0, -1, None
+        steps: list[tuple] = []
+        dead: set[int] = set()
+        while s < n:
+            if hits is None:
+                hits, node, e = [], trie, s
+                while e < n:
+                    node = node.get(word[e])
+                    if node is None:
+                        break
+                    e += 1
+                    hit = node.get("")
+                    if hit is not None:
+                        hits.append((e, hit[0]))
+                if not hits or hits[0][0] != s + 1:
+                    hits.insert(0, (s + 1, -1))
+            while hits:
+                e, piece = hits.pop()
+                if e in dead:
+                    continue
+                if last >= 0 and piece >= 0:
+                    apart = pairs.get(last * size + piece)
+                    if not (self._stay_apart(last, piece) if apart is None else apart):
+                        continue
+                steps.append((s, last, hits, piece))
+                s, last, hits = e, piece, None
+                break
+            else:
+                dead.add(s)
+                s, last, hits, _ = steps.pop()
+        out: list[int] = []
+        for s, last, _, piece in steps:
+            if piece >= 0:
+                out.append(piece)
+            elif self.fallback:
+                out += [self.bytes[x] for x in word[s].encode("utf-8", "surrogatepass")]
+            elif not (s and last < 0):
+                out.append(self.unknown)
+        return tuple(out)
+
     def _path(self, word: str) -> tuple[int, ...]:
-        """Shortest path of one word of the lattice."""
+        """Shortest path of one word of the lattice under piece weights."""
         n = len(word)
         cost = [math.inf] * (n + 1)
         cost[0] = 0.0
         back: list[tuple[int, int, str] | None] = [None] * (n + 1)
-        bpe, apart = self.bpe, self._stay_apart
         for s in range(n):
             if cost[s] == math.inf:
                 continue
-            node, e, last, base = self.trie, s, back[s], cost[s]
+            node, e, base = self.trie, s, cost[s]
             single = False
             while e < n:
                 node = node.get(word[e])
@@ -119,13 +166,9 @@ class PieceTransducer:
                 if hit is None:
                     continue
                 single |= e == s + 1
-                if bpe:
-                    # weights are 0 and infinity; an accepted path into e is the only one
-                    if cost[e] == math.inf and (last is None or last[1] < 0 or apart(last[2], hit[1])):
-                        cost[e], back[e] = 0.0, (s, hit[0], hit[1])
-                elif base + hit[2] < cost[e]:
+                if base + hit[2] < cost[e]:
                     cost[e], back[e] = base + hit[2], (s, hit[0], hit[1])
-            if not single and (weight := 0.0 if bpe else base - self.lowest) < cost[s + 1]:
+            if not single and (weight := base - self.lowest) < cost[s + 1]:
                 cost[s + 1], back[s + 1] = weight, (s, -1, word[s])
         out: list[int] = []
         at = n
@@ -143,7 +186,7 @@ class PieceTransducer:
     def word_ids(self, word: str) -> tuple[int, ...]:
         found = self.paths.get(word)
         if found is None:
-            found = self._path(word)
+            found = self._finite_path(word) if self.bpe else self._path(word)
             if len(word) <= 64:
                 if len(self.paths) >= self.memory_words:
                     self.paths.clear()
@@ -167,7 +210,7 @@ def _pack(model: PieceModel) -> tuple:
 def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model_path: str = DEFAULT_MODEL, keep: list[str] | None = None, ids: bool = True) -> DataFrame:
     """Per document: n_tokens, n_bytes (tokens of byte fallback), ids_sha256, round_trip, and token_ids.
 
-    ids_sha256 is of the comma-joined ids; round_trip says whether decoding gives the text back.
+    ids_sha256 is of the ids as 32-bit little-endian numbers; round_trip says whether decoding gives the text back.
     Null and empty texts have no tokens; repeated rows and null ids give a row each; an empty
     table gives no rows. keep adds columns of docs. One pass without a shuffle.
     """
@@ -176,8 +219,7 @@ def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", mode
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         machine = PieceTransducer(PieceModel(*sent.value))
-        fallback = {x for x in machine.bytes if x >= 0}
-        names = {i: str(i) for i in range(len(machine.out))}
+        fallback = np.isin(np.arange(len(machine.out)), machine.bytes)
         for whole in batches:
             for at in range(0, whole.num_rows, 256):
                 b = whole.slice(at, 256)
@@ -185,11 +227,12 @@ def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", mode
                 for text in b.column(1):
                     text = text.as_py() or ""
                     out = machine.encode(text)
+                    codes = np.array(out, "<i4")
                     n_tokens.append(len(out))
-                    n_bytes.append(sum(map(fallback.__contains__, out)))
-                    sha.append(hashlib.sha256(",".join(map(names.__getitem__, out)).encode()).hexdigest())
+                    n_bytes.append(int(fallback[codes].sum()))
+                    sha.append(hashlib.sha256(codes.tobytes()).hexdigest())
                     same.append(machine.decode(out) == text)
-                    lists.append(pa.array(out, pa.int32()) if ids else None)
+                    lists.append(pa.array(codes.astype(np.int32)) if ids else None)
                 arrays = [pa.array(n_tokens, pa.int64()), pa.array(n_bytes, pa.int64()), pa.array(sha, pa.string()), pa.array(same, pa.bool_())]
                 cols = ["doc_id", *keep, "n_tokens", "n_bytes", "ids_sha256", "round_trip"]
                 if ids:
