@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from overlapkit.llm import decontam, html_text, langid, piece_fst, secrets, simhash_trie, token_counts, toxicity
+from overlapkit.llm import decontam, html_text, langid, piece_fst, secrets, simhash_trie, suffix_dedup, token_counts, toxicity
 from overlapkit.llm.common import table
 
 
@@ -20,6 +20,10 @@ def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(table(spark, sf_dir, "documents"))
 
 
+def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.remove_repeats(table(spark, sf_dir, "documents")).drop("kept")
+
+
 def op5_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(table(spark, sf_dir, "pages"))
 
@@ -48,5 +52,5 @@ def op10_simhash_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_trie.simhash_components(table(spark, sf_dir, "documents")).select("doc_id", "fingerprint", "component_id")
 
 
-QUERIES = {f.__name__: f for f in (op2_toxicity, op3_token_counts, op5_html_text, op6_sentencepiece, op7_decontamination, op8_secret_scans, op9_language_id, op10_simhash_trie)}
+QUERIES = {f.__name__: f for f in (op2_toxicity, op3_token_counts, op4_suffix_dedup, op5_html_text, op6_sentencepiece, op7_decontamination, op8_secret_scans, op9_language_id, op10_simhash_trie)}
 ORACLES: dict[str, str] = {}
