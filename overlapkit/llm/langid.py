@@ -49,14 +49,15 @@ def word_counts(docs: DataFrame, lang_col: str = "lang", text_col: str = "text")
 def training_sample(labelled: DataFrame, per_lang: int, lang_col: str = "lang", id_col: str = "doc_id") -> DataFrame:
     """At most per_lang documents of each language, those of the smallest hash of their id.
 
-    One bounded top-k a language, so no language is gathered in a task.
+    One bounded top-k of ids a language; whole texts are fetched where they lie.
     """
-    langs = [r[0] for r in labelled.where(F.col(lang_col).isNotNull()).select(lang_col).distinct().toLocalIterator()]
-    out = None
+    rows = labelled.where(F.col(lang_col).isNotNull() & F.col(id_col).isNotNull())
+    langs = [r[0] for r in rows.select(lang_col).distinct().toLocalIterator()]
+    picked = None
     for lang in sorted(langs):
-        part = labelled.where(F.col(lang_col) == lang).orderBy(F.xxhash64(F.col(id_col)), F.col(id_col)).limit(per_lang)
-        out = part if out is None else out.union(part)
-    return labelled.limit(0) if out is None else out
+        part = rows.where(F.col(lang_col) == lang).select(id_col).orderBy(F.xxhash64(F.col(id_col)), F.col(id_col)).limit(per_lang)
+        picked = part if picked is None else picked.union(part)
+    return labelled.limit(0) if picked is None else rows.join(F.broadcast(picked.distinct()), id_col, "left_semi")  # at most languages x per_lang ids
 
 
 def fit_pieces(words: dict[str, int], pieces: list[str], rounds: int = 2, smoothing: float = 0.05) -> np.ndarray:
@@ -118,7 +119,7 @@ def fit_pieces(words: dict[str, int], pieces: list[str], rounds: int = 2, smooth
 class SegmentModel:
     """Trie of pieces with one probability per language at each accepting node."""
 
-    def __init__(self, langs: list[str], pieces: list[str], probs: np.ndarray, memory_words: int = 250_000):
+    def __init__(self, langs: list[str], pieces: list[str], probs: np.ndarray, memory_words: int = 400_000):
         self.langs, self.memory_words = langs, memory_words
         self.trie: dict = {}
         for p, row in zip(pieces, probs.T.tolist()):
