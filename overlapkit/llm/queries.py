@@ -5,10 +5,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from overlapkit.llm import decontam, html_text, langid, piece_fst, secrets, simhash_trie, suffix_dedup, token_counts, toxicity
+from overlapkit.llm import decontam, html_text, langid, nn_descent, piece_fst, secrets, simhash_trie, suffix_dedup, token_counts, toxicity
 from overlapkit.llm.common import table
 
 
+def op1_nn_descent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nn_descent.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     net = toxicity.train(docs, labels.where(~langid.held_out("doc_id", 3, 1)))
@@ -52,5 +56,5 @@ def op10_simhash_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_trie.simhash_components(table(spark, sf_dir, "documents")).select("doc_id", "fingerprint", "component_id")
 
 
-QUERIES = {f.__name__: f for f in (op2_toxicity, op3_token_counts, op4_suffix_dedup, op5_html_text, op6_sentencepiece, op7_decontamination, op8_secret_scans, op9_language_id, op10_simhash_trie)}
+QUERIES = {f.__name__: f for f in (op1_nn_descent, op2_toxicity, op3_token_counts, op4_suffix_dedup, op5_html_text, op6_sentencepiece, op7_decontamination, op8_secret_scans, op9_language_id, op10_simhash_trie)}
 ORACLES: dict[str, str] = {}

@@ -214,9 +214,14 @@ def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 def keep_one(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
     """docs with one document of each near-duplicate class: the one with the smallest id.
 
-    Repeated rows of that id keep one row; rows without an id stay only where their class has none.
+    Of rows that share an id, or have none, one stays where its class has no smaller id.
     """
-    low = simhash_components(docs, id_col, **options).groupBy("component_id").agg(F.count("*").alias("n"))
-    kept = low.where("component_id is not null").select(F.col("component_id").alias(id_col))
-    ids = docs.join(kept, id_col, "left_semi")
-    return ids.dropDuplicates([id_col])
+    odd = docs.groupBy(id_col).count().where(F.col("count").__gt__(1) | F.col(id_col).isNull())
+    if odd.isEmpty():
+        parts = simhash_components(docs, id_col, **options)
+        return docs.join(parts.where("doc_id = component_id").select(F.col("doc_id").alias(id_col)), id_col, "left_semi").select(docs.columns)
+    # number the rows in the order of their ids, those without one last
+    order = F.coalesce(F.col(id_col).cast("long"), F.lit(2**63 - 1))
+    numbered = materialise(docs.withColumn("__o", order).repartitionByRange("__o").sortWithinPartitions("__o").drop("__o").withColumn("__row", F.monotonically_increasing_id()))
+    parts = simhash_components(numbered, "__row", **options)
+    return numbered.join(parts.where("doc_id = component_id").select(F.col("doc_id").alias("__row")), "__row", "left_semi").select(docs.columns)
