@@ -211,7 +211,7 @@ def predict(docs: DataFrame, model: tuple[list[str], list[str], np.ndarray], id_
             yield pa.RecordBatch.from_arrays([b.column(0), *(b.column(2 + i) for i in range(len(keep))), pa.array([x[0] for x in found], pa.string()), pa.array([x[1] for x in found], pa.float64())], ["doc_id", *keep, "lang_pred", "score"])
 
     kept = [f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep]
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *[F.col(f"`{c}`") for c in keep]).mapInArrow(run, ", ".join(["doc_id long", *kept, "lang_pred string, score double"]))
+    return docs.select(F.col(id_col).cast("long").alias("__id"), F.col(text_col).cast("string").alias("__text"), *[F.col(f"`{c}`") for c in keep]).mapInArrow(run, ", ".join(["doc_id long", *kept, "lang_pred string, score double"]))
 
 
 def held_out(id_col: str, folds: int, fold: int):
