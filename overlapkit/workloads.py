@@ -49,7 +49,7 @@ def places(df: DataFrame) -> DataFrame:
 
 
 def indexed(domains: DataFrame, sketch: str = "ooph", k: int = WIDTH, step: float = STEP) -> tuple[DataFrame, SliceIndex]:
-    s = sigs(domains, sketch, k)
+    s = sigs(domains, sketch, k).persist()  # signatures are small and read as index and as queries
     return s, SliceIndex.create(k, step, family="portable").insert(s)
 
 
@@ -261,7 +261,7 @@ def slice_query_bands(spark, sf):
 
 @query(f"{HITS} select query, key, card_q, card_k, round(js_raw, 6) as js_raw from hits")
 def stack_query(spark, sf):
-    s = sigs(D.columns(spark, sf))
+    s = sigs(D.columns(spark, sf)).persist()
     index = B.StackIndex.create(WIDTH, STEP, family="portable").insert(s)
     return rounded(index.query(s, unordered=True), "js_raw")
 
@@ -519,7 +519,7 @@ def _sens(step: float) -> str:
 def sensitivity_step(spark, sf):
     """Quality for coarser threshold steps, which need fewer slices or as many."""
     d = D.users_by_day(spark, sf)
-    truth, s, out = B.exact_pairs(d), sigs(d), None
+    truth, s, out = B.exact_pairs(d), sigs(d).persist(), None
     for step in (0.05, 0.1, 0.2, 0.25):
         pred = R.related_all(s, SliceIndex.create(WIDTH, step, family="portable").insert(s))
         one = _q(Q.quality(pred, truth, LADDER)).select(F.lit(step).alias("step"), "*")
