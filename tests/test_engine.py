@@ -101,7 +101,7 @@ def test_thresholds_and_verification(domains):
     index = SliceIndex.create(128).insert(s)
     every = R.related_all(s, index, score="agree")
     assert {(r.query, r.key) for r in R.apply_thresholds(every, 0.9).collect()} == {("same1", "same2")}
-    assert {(r.query, r.key) for r in R.apply_thresholds(every, None, 0.8, jc_side="query").collect()} >= {("inside", "same1")}
+    assert {(r.query, r.key) for r in R.apply_thresholds(every, None, 0.6, jc_side="query").collect()} >= {("inside", "same1")}  # true value 1, three standard errors above 0.6
     exact = {(r.query, r.key): r.js for r in R.verify_exact(every, domains).collect()}
     assert all(exact[p] == pytest.approx(truth()[p]) for p in exact if p in truth())
     reps, member = classes(s)
