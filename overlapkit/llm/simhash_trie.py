@@ -140,7 +140,7 @@ def _rotated(fp, bits: int):
 def _split(cells: DataFrame, budget: int) -> DataFrame:
     """One relational step: cells become pairs of nodes NIBBLE levels deeper."""
     masks = [m for m in range(1 << NIBBLE) if bin(m).count("1") <= budget]
-    sub = F.shiftrightunsigned("key", F.lit(64 - NIBBLE) - F.col("depth")).bitwiseAND(F.lit((1 << NIBBLE) - 1).cast("long"))
+    sub = F.expr(f"shiftrightunsigned(key, {64 - NIBBLE} - depth) & {(1 << NIBBLE) - 1}L")
     out = cells.withColumn("own", sub).withColumn("mask", F.explode(F.array(*[F.lit(m).cast("long") for m in masks])))
     out = out.withColumn("other", F.col("own").bitwiseXOR(F.col("mask"))).withColumn("spent", F.col("spent") + F.bit_count("mask"))
     one = F.col("left") == F.col("right")
