@@ -83,23 +83,19 @@ class SizePartLSH:
     def query(self, sigs: DataFrame, jc: float, levels: int = 20) -> DataFrame:
         """(query, key) with a band hit in some part at the threshold that jc means there."""
         settings = [choose_bands(self.k, (i + 0.5) / levels) for i in range(levels)]
-        out = None
-        widest = sorted(set(settings))
-        for part in range(len(self.uppers)):
-            s = self.similarity_for(F.col("card").cast("double"), part, jc)
-            level = F.least(F.floor(s * levels), F.lit(levels - 1)).cast("int")
-            members = self.rows.where(self.part_of(F.col("card")) == part)
-            for br in widest:
-                own = [i for i, x in enumerate(settings) if x == br]
-                asked = sigs.where(level.isin(own))
-                one = self._bands(asked, br, "query").join(self._bands(members, br, "key"), ["band", "band_hash"]).where("query != key").select("query", "key")
-                out = one if out is None else out.union(one)
-        return out.distinct()
-
-    def _bands(self, sigs: DataFrame, br: tuple[int, int], name: str) -> DataFrame:
-        b, r = br
-        each = F.array(*[F.struct(F.lit(j).alias("band"), join_hash(F.slice(F.col("sig"), j * r + 1, r), self.family).alias("band_hash")) for j in range(b)])
-        return sigs.select(F.col("set_id").alias(name), F.explode(each).alias("x")).select(name, "x.*")
+        widths = sorted({r for _, r in settings})
+        parts = F.explode(F.array(*[F.struct(F.lit(p).alias("part"), self.similarity_for(F.col("card").cast("double"), p, jc).alias("s")) for p in range(len(self.uppers))]))
+        level = F.least(F.floor(F.col("x.s") * levels), F.lit(levels - 1)).cast("int") + 1
+        pick = lambda i: F.element_at(F.array(*[F.lit(br[i]) for br in settings]), level)
+        asked = sigs.select(F.col("set_id").alias("query"), "sig", "card", parts.alias("x")).select("query", "sig", "x.part", pick(0).alias("b"), pick(1).alias("r"))
+        own = self.rows.select(F.col("set_id").alias("key"), "sig", self.part_of(F.col("card")).alias("part"), F.explode(F.array(*[F.lit(r) for r in widths])).alias("r")).withColumn("b", F.floor(F.lit(self.k) / F.col("r")).cast("int"))
+        hit = self._bands(asked, "query").join(self._bands(own, "key"), ["part", "r", "band", "band_hash"])
+        return hit.where("query != key").select("query", "key").distinct()
+
+    def _bands(self, rows: DataFrame, name: str) -> DataFrame:
+        """(name, part, r, band, band_hash): bands of each row's own number and width; one pass."""
+        each = F.transform(F.sequence(F.lit(0), F.col("b") - 1), lambda j: F.struct(j.alias("band"), join_hash(F.slice(F.col("sig"), j * F.col("r") + 1, F.col("r")), self.family).alias("band_hash")))
+        return rows.select(name, "part", "r", F.explode(each).alias("y")).select(name, "part", "r", "y.*")
 
 
 def asym_minhash(sigs: DataFrame, max_card: int, k: int) -> DataFrame:
