@@ -375,7 +375,7 @@ def _align() -> None:
     for names, kind in ((_NARROW, "integer"), (_WIDE, "bigint")):
         for name, cols in names.items():
             if cols:
-                ORACLES[name] = f"select * replace ({', '.join(f'{c}::{kind} as {c}' for c in cols.split())}) from ({ORACLES[name]})"
+                ORACLES[name] = f"select * replace ({', '.join(f'"{c}"::{kind} as "{c}"' for c in cols.split())}) from ({ORACLES[name]})"
 
 
 _align()
