@@ -35,6 +35,7 @@ def main() -> None:
         if out is not None:
             out.write.format("noop").mode("overwrite").save()
         times[name] = round(time.time() - start, 3)
+        print(name, times[name], file=sys.stderr, flush=True)
 
     d = D.columns(spark, sf)
     timed("warm_up", lambda: D.extract_domains({"nation": spark.read.parquet(f"{sf}/nation.parquet")}))

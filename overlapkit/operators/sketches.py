@@ -22,9 +22,9 @@ def minhash(domains: DataFrame, k: int = 64, family: str = "native", seed: int =
     """(set_id, sig): the minimum of each of k hash functions over the set.
 
     `expr` aggregates k minima in one pass with partial aggregation; `arrow` (default for k over
-    128, where generated code would be too large) folds each batch in numpy before the shuffle.
+    64, where generated code would be too large) folds each batch in numpy before the shuffle.
     """
-    impl = impl or ("expr" if k <= 128 else "arrow")
+    impl = impl or ("expr" if k <= 64 else "arrow")
     h = base_hash(F.col("value"), family)
     ac = coefficients(k, seed)
     if impl == "expr":
