@@ -10,6 +10,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from overlapkit.functions.hashing import h60, join_hash
+from overlapkit.operators.lsh import explode_bands
 from overlapkit.plans.bands import Grid, choose_bands, make_grid
 
 
@@ -27,8 +28,7 @@ class StackIndex:
 
     def bands_of(self, sigs: DataFrame) -> DataFrame:
         """(set_id, card, t, band, band_hash): as many rows a set as all thresholds have bands."""
-        each = [F.struct(F.lit(i).alias("t"), F.lit(j).alias("band"), join_hash(F.slice(F.col("sig"), j * r + 1, r), self.family).alias("band_hash")) for i, (b, r) in enumerate(self.grid.bands) for j in range(b)]
-        return sigs.select("set_id", "card", F.explode(F.array(*each)).alias("x")).select("set_id", "card", "x.*")
+        return explode_bands(sigs, ("set_id", "card"), list(enumerate(self.grid.bands)), self.family)
 
     def insert(self, sigs: DataFrame) -> StackIndex:
         new = self.bands_of(sigs)

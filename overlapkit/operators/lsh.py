@@ -15,6 +15,16 @@ def lsh_bands(sigs: DataFrame, b: int, r: int, family: str = "native") -> DataFr
     return sigs.select("set_id", F.explode(bands).alias("x")).where(F.col("x.n") == r).select("set_id", "x.band", "x.band_hash")
 
 
+def explode_bands(sigs: DataFrame, keep: tuple[str, ...], settings: list[tuple[int, tuple[int, int]]], family: str = "native") -> DataFrame:
+    """(*keep, t, band, band_hash) of the bands of many thresholds (t, (bands, rows)); narrow.
+
+    One lambda over a constant list of bands: the generated code does not grow with their number.
+    """
+    bands = F.array(*[F.struct(F.lit(t).alias("t"), F.lit(j).alias("band"), F.lit(j * r + 1).alias("start"), F.lit(r).alias("r")) for t, (b, r) in settings for j in range(b)])
+    cut = F.transform(bands, lambda x: F.struct(x.t.alias("t"), x.band.alias("band"), join_hash(F.slice(F.col("sig"), x.start, x.r), family).alias("band_hash")))
+    return sigs.select(*keep, F.explode(cut).alias("x")).select(*keep, "x.*")
+
+
 def lsh_candidates(queries: DataFrame, index: DataFrame, unordered: bool = False) -> DataFrame:
     """Distinct (query, key) that share a band; unordered: each pair of one collection once."""
     q = queries.select(F.col("set_id").alias("query"), "band", "band_hash")

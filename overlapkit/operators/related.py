@@ -52,15 +52,17 @@ def pipeline(domains: DataFrame, sketch: str = "ooph", k: int = 64, step: float
 
 
 def verify_exact(pairs: DataFrame, domains: DataFrame, js_threshold: float | None = None, jc_threshold: float | None = None) -> DataFrame:
-    """Pairs with their true scores; only values of candidate sets are read again."""
-    ids = pairs.select(F.col("query").alias("set_id")).union(pairs.select("key")).distinct()
-    d = domains.join(ids, "set_id", "left_semi").distinct()
-    card = d.groupBy("set_id").agg(F.count("*").alias("card"))
-    named = pairs.select("query", "key").distinct()
-    hit = named.join(d.select(F.col("set_id").alias("query"), "value"), "query").join(d.select(F.col("set_id").alias("key"), "value"), ["key", "value"]).groupBy("query", "key").agg(F.count("*").alias("inter"))
-    out = named.join(hit, ["query", "key"], "left").join(card.select(F.col("set_id").alias("query"), F.col("card").alias("card_q")), "query").join(card.select(F.col("set_id").alias("key"), F.col("card").alias("card_k")), "key")
-    n = F.coalesce("inter", F.lit(0))
-    out = out.select("query", "key", "card_q", "card_k", n.alias("inter"), (n / (F.col("card_q") + F.col("card_k") - n)).alias("js"), (n / F.col("card_q")).alias("jc_q"), (n / F.col("card_k")).alias("jc_k"))
+    """Pairs with their true scores; only values of candidate sets are read again.
+
+    Pairs and domains are read once: a value meets each pair of its set, and what both sides of a
+    pair have is counted where the two meet.
+    """
+    sides = F.array(F.struct(F.col("query").alias("set_id"), F.lit(1).alias("side")), F.struct(F.col("key").alias("set_id"), F.lit(2).alias("side")))
+    asked = pairs.select("query", "key").distinct().select("query", "key", F.explode(sides).alias("x")).select("query", "key", "x.*")
+    met = domains.select("set_id", "value").join(asked, "set_id").groupBy("query", "key", "value").agg(F.bit_or("side").alias("sides"))
+    n = met.groupBy("query", "key").agg(F.count_if(F.col("sides") != 2).alias("card_q"), F.count_if(F.col("sides") != 1).alias("card_k"), F.count_if(F.col("sides") == 3).alias("inter"))
+    i = F.col("inter")
+    out = n.select("query", "key", "card_q", "card_k", "inter", (i / (F.col("card_q") + F.col("card_k") - i)).alias("js"), (i / F.col("card_q")).alias("jc_q"), (i / F.col("card_k")).alias("jc_k"))
     return apply_thresholds(out, js_threshold, jc_threshold)
 
 

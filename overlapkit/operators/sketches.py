@@ -173,15 +173,26 @@ def merge_raw(old: DataFrame, new: DataFrame, k: int) -> DataFrame:
     return assemble(both.groupBy("set_id", "bucket").agg(F.min("val").alias("val")), k)
 
 
+def sign_planes(k: int, dim: int, seed: int = 3) -> list[list[float]]:
+    """k random directions, fixed by the seed; six digits, so that other engines can take them as text."""
+    return np.random.default_rng(seed).standard_normal((k, dim)).round(6).tolist()
+
+
 def simhash(vectors: DataFrame, k: int = 64, seed: int = 3, id_col: str = "vec_id", vector_col: str = "embedding", dim: int | None = None) -> DataFrame:
-    """(id, bits): signs of k random projections as one number (k up to 62), for cosine."""
-    dim = dim or len(vectors.select(vector_col).where(F.col(vector_col).isNotNull()).first()[0])
-    planes = np.random.default_rng(seed).standard_normal((k, dim))
-    bit = lambda i: F.when(F.aggregate(F.zip_with(F.col(vector_col), F.array(*[F.lit(float(x)) for x in planes[i]]), lambda x, y: x.cast("double") * y), F.lit(0.0), lambda s, x: s + x) > 0, F.lit(1 << i)).otherwise(F.lit(0)).cast("bigint")
-    total = bit(0)
-    for i in range(1, min(k, 62)):
-        total = total + bit(i)
-    return vectors.select(F.col(id_col).alias("id"), total.alias("bits"))
+    """(id, bits): signs of k random projections as one number, for cosine; k is at most 64.
+
+    Null where the vector is null or not of the common length (that of the first one, unless given).
+    """
+    if not 1 <= k <= 64:
+        raise ValueError(f"{k} projections do not fit in one number")
+    if dim is None:
+        first = vectors.select(F.size(vector_col)).where(F.col(vector_col).isNotNull()).first()
+        dim = first[0] if first else 1
+    planes = F.array(*[F.array(*[F.lit(x) for x in p]) for p in sign_planes(k, dim, seed)])
+    dot = lambda p: F.aggregate(F.zip_with(F.col(vector_col), p, lambda x, y: x.cast("double") * y), F.lit(0.0), lambda s, x: s + x)
+    signs = F.transform(planes, lambda p, i: F.when(dot(p) > 0, F.call_function("shiftleft", F.lit(1).cast("long"), i)).otherwise(F.lit(0).cast("long")))
+    bits = F.aggregate(signs, F.lit(0).cast("long"), lambda s, x: s.bitwiseOR(x))
+    return vectors.select(F.col(id_col).alias("id"), F.when(F.size(vector_col) == dim, bits).alias("bits"))
 
 
 def cos_from_hamming(a: Column, b: Column, k: int) -> Column:

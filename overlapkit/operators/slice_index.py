@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from overlapkit.functions.hashing import join_hash
+from overlapkit.operators.lsh import explode_bands
 from overlapkit.operators.sketches import merge_raw
 from overlapkit.plans.bands import Grid, make_grid
 
@@ -93,15 +94,14 @@ class SliceIndex:
         out = out.withColumn("js_raw", {"grid": F.coalesce("js_lo", F.lit(0.0)), "mid": F.coalesce((F.col("js_lo") + F.col("js_hi")) / 2, F.lit(0.0)), "agree": F.col("agree")}[score])
         return out.select("query", "key", "card_q", "card_k", "js_raw", "js_lo", "js_hi", "agree")
 
-    def query_bands(self, sigs: DataFrame, least: float, unordered: bool = False) -> DataFrame:
+    def query_bands(self, sigs: DataFrame, least: float, unordered: bool = False, keys: DataFrame | None = None) -> DataFrame:
         """Candidates of thresholds from `least` up only, joined on whole bands: far fewer accidental
-        collisions than on single slices. (query, key, js_raw)."""
-        def banded(rows: DataFrame) -> DataFrame:
-            each = [F.struct(F.lit(i).alias("t"), F.lit(j).alias("band"), join_hash(F.slice(F.col("sig"), j * r + 1, r), self.family).alias("h")) for i, (d, (b, r)) in enumerate(zip(self.grid.deltas, self.grid.bands)) if d >= least - 1e-9 for j in range(b)]
-            return rows.select("set_id", F.explode(F.array(*each)).alias("x")).select("set_id", "x.*")
-
-        q, k = banded(sigs).withColumnRenamed("set_id", "query"), banded(sigs).withColumnRenamed("set_id", "key")
-        hit = q.join(k, ["t", "band", "h"]).where(F.col("query") < F.col("key") if unordered else F.col("query") != F.col("key"))
+        collisions than on single slices. keys: signatures to ask (those of the queries if not
+        given). (query, key, js_raw)."""
+        settings = [(i, br) for i, (d, br) in enumerate(zip(self.grid.deltas, self.grid.bands)) if d >= least - 1e-9]
+        q = explode_bands(sigs, ("set_id",), settings, self.family).withColumnRenamed("set_id", "query")
+        k = explode_bands(sigs if keys is None else keys, ("set_id",), settings, self.family).withColumnRenamed("set_id", "key")
+        hit = q.join(k, ["t", "band", "band_hash"]).where(F.col("query") < F.col("key") if unordered else F.col("query") != F.col("key"))
         names = F.array(*[F.lit(d) for d in self.grid.deltas])
         return hit.groupBy("query", "key").agg(F.max("t").alias("t")).select("query", "key", F.element_at(names, F.col("t") + 1).alias("js_raw"))
 
