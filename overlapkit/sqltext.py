@@ -97,6 +97,12 @@ def sketch_sql(sketch: str, k: int) -> str:
     return minhash_sql(k) if sketch == "minhash" else bottomk_sql(k) if sketch == "bottomk" else dense_sql(k, {"ophr": "rotate", "ooph": "rendezvous", "ooph_probe": "random"}[sketch])
 
 
+def plain_bands_sql(k: int, delta: float) -> str:
+    """cand(query, key) of plain buckets, where two empty ones are equal."""
+    b, r = choose_bands(k, delta)
+    return f"places as (select set_id, pos from (select distinct set_id from raw), (select unnest(range({b * r})) as pos)), band as (select p.set_id, p.pos // {r} as band, string_agg(coalesce(cast(w.val as varchar), 'null'), ',' order by p.pos) as h from places p left join raw w on w.set_id = p.set_id and w.bucket = p.pos group by 1, 2), cand as (select distinct x.set_id as query, y.set_id as key from band x join band y on x.band = y.band and x.h = y.h and x.set_id < y.set_id)"
+
+
 def bands_sql(k: int, delta: float) -> str:
     """cand(query, key): unordered pairs that share a band at one threshold."""
     b, r = choose_bands(k, delta)

@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from overlapkit import experiments as X
 from overlapkit import sqltext as S
 from overlapkit.operators import baselines as B
 from overlapkit.operators import estimator as E
@@ -226,6 +227,30 @@ for _name in ("minhash", "ooph", "ophr", "bottomk"):
     _lsh(_name)
 
 
+@query(f"with {COLS}, {S.oph_sql(WIDTH)}, {S.plain_bands_sql(WIDTH, 0.7)} select * from cand")
+def lsh_candidates_oph(spark, sf):
+    """Plain buckets in bands: empty buckets collide, so small sets meet by accident."""
+    return lsh_pairs(sigs(D.columns(spark, sf), "oph"), 0.7, WIDTH, "portable")
+
+
+LSH_SKETCHES = ("minhash", "ooph", "ophr", "oph", "bottomk")
+
+
+def _lsh_quality_sql(sketch: str, delta: float) -> str:
+    sig = f"{S.oph_sql(WIDTH)}, {S.plain_bands_sql(WIDTH, delta)}" if sketch == "oph" else f"{S.sketch_sql(sketch, WIDTH)}, {S.bands_sql(WIDTH, delta)}"
+    return f"(with {COLS}, {S.EXACT}, {sig}, n as (select count(*) filter (where c.query is not null and t.js > {delta}) as tp, count(*) filter (where c.query is not null and coalesce(t.js, 0) <= {delta}) as fp, count(*) filter (where c.query is null and t.js > {delta}) as fn from cand c full join truth t on c.query = t.a and c.key = t.b) select '{sketch}' as sketch, {delta}::double as delta, tp, fp, fn, round(case when 2 * tp + fp + fn > 0 then 2 * tp / (2 * tp + fp + fn) else 1 end, 6) as f from n)"
+
+
+LSH_LADDER = (0.3, 0.6, 0.9)
+
+
+@query(" union all ".join(f"select * from {_lsh_quality_sql(sk, d)}" for sk in LSH_SKETCHES for d in LSH_LADDER))
+def lsh_quality(spark, sf):
+    """F of one index for one threshold, for each sketch: unaligned and undensified ones lose."""
+    d = D.columns(spark, sf)
+    return rounded(X.single_threshold(d, B.exact_pairs(d), WIDTH, LSH_LADDER, LSH_SKETCHES, "portable"), "f")
+
+
 @query("select * from (values " + ", ".join(f"({d}::double, {b}, {r})" for d, (b, r) in zip(make_grid(WIDTH, STEP).deltas, make_grid(WIDTH, STEP).bands)) + ") t(delta, b, r)")
 def band_grid(spark, sf):
     return make_grid(WIDTH, STEP).frame(spark)
@@ -271,6 +296,14 @@ def index_cost(spark, sf):
     return Q.index_cost(spark, [(64, 0.05, "any"), (512, 0.05, "any"), (64, 0.05, "divisors"), (512, 0.05, "divisors"), (64, 0.1, "any"), (64, 0.2, "any")])
 
 
+@query(f"{SIGS}, n as (select count(*) as sets from cards) select 'slices' as index_kind, sets * {make_grid(WIDTH, STEP).n_slices} as n_rows, {make_grid(WIDTH, STEP).n_slices} as n_tables, sets as n_sets from n union all select 'stack', sets * {make_grid(WIDTH, STEP).stack_tables}, {make_grid(WIDTH, STEP).stack_tables}, sets from n")
+def index_sizes(spark, sf):
+    """Stored rows and hash tables of the slice index and of one index per threshold."""
+    s = sigs(D.columns(spark, sf))
+    slices = Q.index_stats(SliceIndex.create(WIDTH, STEP, family="portable").insert(s).rows).select(F.lit("slices").alias("index_kind"), "*")
+    return slices.unionByName(Q.index_stats(B.StackIndex.create(WIDTH, STEP, family="portable").insert(s).rows).select(F.lit("stack").alias("index_kind"), "*"))
+
+
 # Estimates
 
 
@@ -330,6 +363,54 @@ def topk_related(spark, sf):
     return R.related_topk(rounded(R.related_all(s, index), "jc_q").select("query", "key", "jc_q"), 3).withColumn("rank", F.col("rank").cast("long"))
 
 
+@query(f"{COUPLED} select query, key, round(js, 6) as js from coupled where js > 0.9")
+def duplicate_columns(spark, sf):
+    """Columns that hold almost the same values."""
+    s, index = indexed(D.columns(spark, sf))
+    return rounded(R.find_duplicates(R.related_all(s, index), 0.9).select("query", "key", "js"), "js")
+
+
+@query(f"with {COLS}, {S.CARDS} select set_id, true as within from cards")
+def fused_cardinality(spark, sf):
+    """Whether the cardinality that the one-pass sketch carries is near the exact count."""
+    d = D.columns(spark, sf)
+    e = K.cardinality(d).join(K.fused_sketch(d, WIDTH, family="portable").select("set_id", F.col("card").alias("est")), "set_id")
+    return e.select("set_id", (F.abs(F.col("est") - F.col("card")) <= F.greatest(F.lit(2.0), 0.1 * F.col("card"))).alias("within"))
+
+
+@query(f"with {COLS}, {S.EXACT} select a as query, b as key, true as within from truth where js > 0.5")
+def theta_overlap(spark, sf):
+    """Whether built-in theta sketches find the intersection of similar columns within a tenth."""
+    d = D.columns(spark, sf)
+    true = B.exact_pairs(d).where("js > 0.5").select(F.col("a").alias("query"), F.col("b").alias("key"), F.col("inter").alias("exact"))
+    est = B.theta_pairs(d, true.select("query", "key"))
+    return true.join(est, ["query", "key"]).select("query", "key", (F.abs(F.col("inter") - F.col("exact")) <= F.greatest(F.lit(1.0), 0.1 * F.col("exact"))).alias("within"))
+
+
+@query(f"with {DAYS}, {S.EXACT} select a, b from truth where js > 0.4")
+def ml_minhash_days(spark, sf):
+    """The banding that comes with Spark ML, many tables and then its exact distance check."""
+    return B.ml_minhash(D.users_by_day(spark, sf), tables=24, distance=0.6).where("js_hashed > 0.4").select("a", "b")
+
+
+def _planes_sql(k: int, dim: int) -> str:
+    rows = ", ".join(f"({i}, {K.sign_planes(k, dim)[i]}::double[])" for i in range(k))
+    return f"plane(i, p) as (values {rows})"
+
+
+@query(f"with {_planes_sql(32, 64)} select vec_id as id, cast(sum(case when list_dot_product(embedding::double[], p) > 0 then 1::bigint << i else 0 end) as bigint) as bits from embeddings, plane group by 1")
+def sign_projections(spark, sf):
+    """Signs of 32 random projections of each embedding: the sketch for cosine."""
+    return K.simhash(load_table(spark, sf, "embeddings"), 32, dim=64)
+
+
+@query(f"with {S.grams_sql('members', 'conversations', 'conv_id', 'c')} select set_id, count(*) as grams from members group by 1")
+def conversation_grams(spark, sf):
+    """Distinct word 3-grams of each conversation's turns."""
+    c = load_table(spark, sf, "conversations")
+    return D.shingle(c, "conv_id", "text", 3, prefix="c").groupBy("set_id").agg(F.count_distinct("value").alias("grams"))
+
+
 DOCS = f"with {S.grams_sql('members', 'documents', 'doc_id', 'd')}, {S.CARDS}, {S.sketch_sql('ooph', WIDTH)}, {S.slices_sql(WIDTH, STEP)}, {S.coupled_sql()}"
 
 
@@ -421,6 +502,14 @@ def sizepart_late(spark, sf):
     return B.SizePartLSH.create(early, WIDTH, 8, "portable").insert(late).query(s, 0.7)
 
 
+@query(_sizepart_sql(0.7, NESTED))
+def sizepart_rebuilt(spark, sf):
+    """The same after a full rebuild: as if all sets had been there from the start."""
+    s = sigs(D.parts_nested(spark, sf))
+    early, late = s.where("cast(set_id as int) <= 25"), s.where("cast(set_id as int) > 25")
+    return B.SizePartLSH.create(early, WIDTH, 8, "portable").insert(late).rebuild(8).query(s, 0.7)
+
+
 @query(f"with {NESTED}, {S.CARDS}, {S.sketch_sql('ooph', WIDTH)}, {S.slices_sql(WIDTH, STEP)} select query, key, round(js_raw, 6) as js_raw from hits")
 def slice_late(spark, sf):
     """The slice index in the same situation: identical to one built at once."""
@@ -639,3 +728,15 @@ def workload_containment(spark, sf):
 @query()
 def workload_late_inserts(spark, sf):
     return late_inserts(spark, sf, shares=(0.0, 0.8))
+
+
+def _timed(name):
+    def run(spark, sf):
+        return X.RUNS[name](spark, sf)
+
+    run.__name__ = f"workload_{name}_times"
+    return query()(run)
+
+
+for _name in X.RUNS:
+    _timed(_name)

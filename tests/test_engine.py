@@ -157,3 +157,36 @@ def test_entry_and_registry(spark):
 
     assert set(e.oracle_sql()) <= set(e.queries())
     assert e.entry(spark).columns[:2] == ["query", "key"]
+
+
+def test_short_sketches_lack_bands_and_plain_buckets_meet_by_accident(spark):
+    from overlapkit import experiments as X
+    from overlapkit.operators import baselines as B
+
+    d = spark.createDataFrame([("a", "1"), ("a", "2"), ("b", "3"), ("b", "4"), ("c", "1"), ("c", "2")], "set_id string, value string")
+    q = {(r.sketch, r.delta): r for r in X.single_threshold(d, B.exact_pairs(d), 16, (0.5, 0.9), ("ooph", "oph", "bottomk")).collect()}
+    assert len(q) == 6 and q["ooph", 0.5].f == 1.0 and q["ooph", 0.5].fp == 0
+    assert q["oph", 0.5].fp > 0 and q["bottomk", 0.9].tp == 0
+
+
+def test_synthetic_sets_share_half(spark):
+    from overlapkit import experiments as X
+    from overlapkit.operators import baselines as B
+
+    t = B.exact_pairs(X.synthetic_sets(spark, 4, 10, 2)).collect()
+    assert sorted((r.a, r.b, r.inter) for r in t) == [("s0", "s1", 5), ("s1", "s2", 5), ("s2", "s3", 5)]
+
+
+def test_sign_projections_estimate_cosine_and_take_64_bits(spark):
+    import numpy as np
+    from pyspark.sql import functions as F
+
+    from overlapkit.operators import sketches as K
+
+    x = np.random.default_rng(1).standard_normal((3, 16))
+    x[1] = x[0] + 0.2 * x[2]
+    df = spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)] + [(3, None), (4, [1.0])], "vec_id long, embedding array<double>")
+    bits = {r.id: r.bits for r in K.simhash(df, 64, dim=16).collect()}
+    assert bits[3] is None and bits[4] is None and any(b < 0 for b in bits.values() if b is not None) == any((np.array(K.sign_planes(64, 16)) @ r)[63] > 0 for r in x)
+    est = spark.createDataFrame([(bits[0], bits[1])], "a long, b long").select(K.cos_from_hamming(F.col("a"), F.col("b"), 64).alias("c")).first().c
+    assert abs(est - x[0] @ x[1] / np.linalg.norm(x[0]) / np.linalg.norm(x[1])) < 0.25

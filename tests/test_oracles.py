@@ -6,7 +6,7 @@ import pytest
 import __spark_entry__ as entry
 from overlapkit.sources.io import TABLES
 
-QUICK = ["scan_profile", "join_asof", "join_interval", "agg_cube", "win_fill", "array_sets", "fn_hash", "s_curve", "coupled_estimate", "bound_correction", "exact_nested_chain", "slice_late", "sizepart_late", "js_nonempty_buckets", "js_bottomk_union", "stream_session"]
+QUICK = ["scan_profile", "join_asof", "join_interval", "agg_cube", "win_fill", "array_sets", "fn_hash", "s_curve", "coupled_estimate", "bound_correction", "exact_nested_chain", "slice_late", "sizepart_late", "js_nonempty_buckets", "js_bottomk_union", "stream_session", "sign_projections", "sizepart_rebuilt", "conversation_grams"]
 
 
 def rows(df):
