@@ -17,7 +17,7 @@ from overlapkit.operators.lsh import explode_bands
 from overlapkit.operators.sketches import merge_raw
 from overlapkit.plans.bands import Grid, make_grid
 
-WORD = 63  # bits of a word of the match set
+WORD = 60  # bits of a word of the match set; bands of 2 to 6 slices never cross its end
 
 
 @dataclass
@@ -58,17 +58,33 @@ class SliceIndex:
         return hit.groupBy("query", "key").agg(F.first("card_q").alias("card_q"), F.first("card_k").alias("card_k"), *[F.coalesce(w, F.lit(0).cast("long")).alias(f"w{i}") for i, w in enumerate(words)], F.count("*").alias("n_match"))
 
     def best_delta(self, least: float = 0.0) -> Column:
-        """Highest threshold with a band inside the match bits; null if there is none."""
+        """Highest threshold with a band inside the match bits; null if there is none.
+
+        A band of several slices is looked for only where as many slices match, which most pairs
+        fail at once. Narrow bands are found all together by shifting the bits over each other;
+        only wide ones are tried one by one. A threshold with the bands of a higher one is never
+        reached and not tried.
+        """
         words = -(-self.grid.n_slices // WORD)
+        part = lambda m, w: F.lit((m >> (WORD * w)) & ((1 << WORD) - 1)).cast("long")
+        first: dict[tuple[int, ...], float] = {}
+        for d, masks in self.grid.masks(least):  # highest first
+            first.setdefault(tuple(masks), d)
         out = F.lit(None).cast("double")
-        for d, masks in reversed(self.grid.masks(least)):  # lowest first, wrapped by higher ones
-            if words == 1:
-                hit = F.exists(F.array(*[F.lit(m).cast("long") for m in masks]), lambda m: F.col("w0").bitwiseAND(m) == m)
+        for masks, d in reversed(first.items()):  # lowest first, wrapped by higher ones
+            width = masks[0].bit_count()
+            if width <= 6:
+                starts = sum(m & -m for m in masks)
+                hit = F.lit(False)
+                for w in range(words):
+                    run = F.col(f"w{w}").bitwiseAND(part(starts, w))
+                    for i in range(1, width):
+                        run = run.bitwiseAND(F.shiftrightunsigned(F.col(f"w{w}"), i))
+                    hit = hit | (run != 0)
             else:
-                split = [[(m >> (WORD * w)) & ((1 << WORD) - 1) for w in range(words)] for m in masks]
-                rows = F.array(*[F.array(*[F.lit(x).cast("long") for x in s]) for s in split])
+                rows = F.array(*[F.array(*[part(m, w) for w in range(words)]) for m in masks])
                 hit = F.exists(rows, lambda m: self._inside(m, words))
-            out = F.when(hit, F.lit(d)).otherwise(out)
+            out = F.when((F.col("n_match") >= width) & hit, F.lit(d)).otherwise(out)
         return out
 
     @staticmethod

@@ -190,3 +190,20 @@ def test_sign_projections_estimate_cosine_and_take_64_bits(spark):
     assert bits[3] is None and bits[4] is None and any(b < 0 for b in bits.values() if b is not None) == any((np.array(K.sign_planes(64, 16)) @ r)[63] > 0 for r in x)
     est = spark.createDataFrame([(bits[0], bits[1])], "a long, b long").select(K.cos_from_hamming(F.col("a"), F.col("b"), 64).alias("c")).first().c
     assert abs(est - x[0] @ x[1] / np.linalg.norm(x[0]) / np.linalg.norm(x[1])) < 0.25
+
+
+def test_best_threshold_equals_trying_every_band(spark):
+    import random
+
+    from overlapkit.operators.slice_index import WORD, SliceIndex
+
+    rng = random.Random(4)
+    for k in (64, 256):
+        index = SliceIndex.create(k, 0.05)
+        n, words = index.grid.n_slices, -(-index.grid.n_slices // WORD)
+        sets = [sum((rng.random() < p) << i for i in range(n)) for p in (0.01, 0.03, 0.1, 0.3, 0.6, 0.8, 0.95, 0.99, 1.0) for _ in range(12)]
+        rows = [(i, *[(x >> (WORD * w)) & ((1 << WORD) - 1) for w in range(words)], x.bit_count()) for i, x in enumerate(sets)]
+        df = spark.createDataFrame(rows, "i long, " + "".join(f"w{w} long, " for w in range(words)) + "n_match long")
+        got = {r.i: r.d for r in df.select("i", index.best_delta().alias("d")).collect()}
+        for i, x in enumerate(sets):
+            assert got[i] == next((d for d, masks in index.grid.masks() if any(x & m == m for m in masks)), None)
