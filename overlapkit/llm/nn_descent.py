@@ -3,8 +3,10 @@
 A neighbour graph starts from short exact searches along a few random orders of the vectors, and is
 refined through neighbours-of-neighbours joins: the vectors that have a vertex as neighbour, or
 are its neighbours, are compared with each other. Edges of the threshold make components. A vertex
-whose whole list lies above the threshold is saturated: its list is enlarged to its component,
-all of whose pairs are compared in blocks. Recall is audited against brute force on a bounded
+whose whole list lies above the threshold is saturated: more of its links may lie outside the list.
+Saturated vertices are compared exactly with those of other components of their label, in blocks
+that are skipped only where their centres and radii rule a link out; then all pairs inside each
+component are compared in blocks. Recall is audited against brute force on a bounded
 sample; while it is low, further rounds follow.
 """
 
@@ -120,7 +122,7 @@ def refine(graph: DataFrame, vectors: DataFrame, k: int, cell: int, seed: int) -
 def exact_links(vectors: DataFrame, parts: DataFrame, threshold: float, block: int = 512) -> DataFrame:
     """(id, linked long): for each vertex the weight of the others of its component that it links with.
 
-    The enlarged list of a saturated vertex is its whole component. Components are cut into
+    All pairs inside a component are compared, so full lists cut nothing here. Components are cut into
     blocks by a hash, and pairs of blocks are compared; only counts leave a comparison.
     """
     sized = parts.groupBy("component").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))
@@ -148,6 +150,75 @@ def exact_links(vectors: DataFrame, parts: DataFrame, threshold: float, block: i
     return dealt.mapInArrow(count, "id long, linked long").groupBy("id").agg(F.sum("linked").alias("linked"))
 
 
+def saturated_links(graph: DataFrame, parts: DataFrame, vectors: DataFrame, threshold: float, k: int, block: int = 512) -> DataFrame:
+    """Edges (u, v) that join components where full lists hide a link: one for each two blocks that have any.
+
+    A vertex with k neighbours of the threshold may have links that its list has no room for; one
+    with fewer has them all in its list. So a link that no list holds has two saturated ends.
+    Those of a component are cut into blocks; two blocks of different components are compared
+    vector by vector unless the angle between their centres exceeds the sum of their radii and of
+    the threshold's angle, where the triangle inequality leaves no link.
+    """
+    full = graph.where(F.col("sim") >= threshold).groupBy("u").count().where(F.col("count") >= k).select(F.col("u").alias("id"))
+    rows = vectors.join(full, "id", "left_semi").join(parts, "id").select("id", "vec", "component", F.xxhash64("label", F.size("vec")).alias("space"))
+    sized = rows.groupBy("space", "component").agg(F.ceil(F.count("*") / block).alias("blocks"))
+    cut = F.xxhash64("space", "component", F.pmod(F.xxhash64("id"), "blocks")).alias("block")
+    members = materialise(rows.join(sized, ["space", "component"]).select(cut, "id", "vec", "space", "component"))
+    theta = float(np.arccos(min(1.0, max(-1.0, threshold))))
+
+    def centre(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in whole_groups(batches):
+            code = t.column("block").to_numpy()
+            edge = np.flatnonzero(np.concatenate(([True], code[1:] != code[:-1])))
+            centres, radii = [], []
+            for a, b in zip(edge.tolist(), [*edge[1:].tolist(), len(code)]):
+                x = _matrix(t.column("vec").slice(a, b - a))
+                c = x.sum(0)
+                c = c / np.linalg.norm(c) if np.linalg.norm(c) > 1e-9 else x[0]
+                centres.append(c.tolist())
+                radii.append(float(np.arccos(np.clip(x @ c, -1, 1)).max()))
+            first = pa.array(edge)
+            yield pa.RecordBatch.from_arrays([pa.array(code[edge]), *(t.column(c).combine_chunks().take(first) for c in ("space", "component")), pa.array(centres, pa.list_(pa.float64())), pa.array(radii)], ["block", "space", "component", "vec", "radius"])
+
+    balls = materialise(members.repartition("block").sortWithinPartitions("block").mapInArrow(centre, "block long, space long, component long, vec array<double>, radius double"))
+    tiles = balls.groupBy("space").agg(F.ceil(F.count("*") / block).cast("int").alias("tiles"))
+    dealt = balls.join(tiles, "space").withColumn("own", F.pmod(F.xxhash64("block"), "tiles").cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
+    pair = F.xxhash64("space", F.least("own", "other"), F.greatest("own", "other")).alias("cell")
+    dealt = dealt.select(pair, "block", "component", "vec", "radius", (F.col("own") > F.col("other")).alias("second"), (F.col("own") == F.col("other")).alias("alone"))
+
+    def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in whole_groups(batches):
+            code, block, comp, radius = (t.column(c).to_numpy() for c in ("cell", "block", "component", "radius"))
+            second, alone = t.column("second").to_numpy(zero_copy_only=False), t.column("alone").to_numpy(zero_copy_only=False)
+            edge = np.flatnonzero(np.concatenate(([True], code[1:] != code[:-1])))
+            for a, b in zip(edge.tolist(), [*edge[1:].tolist(), len(code)]):
+                x = _matrix(t.column("vec").slice(a, b - a))
+                near = np.arccos(np.clip(x @ x.T, -1, 1)) <= theta + radius[a:b, None] + radius[None, a:b] + 1e-6
+                near &= (comp[a:b, None] != comp[None, a:b]) & (block[a:b, None] < block[None, a:b])
+                if not alone[a]:
+                    near &= second[a:b, None] != second[None, a:b]
+                i, j = np.nonzero(near)
+                yield pa.RecordBatch.from_arrays([pa.array(block[a:b][i]), pa.array(block[a:b][j])], ["a", "b"])
+
+    near = materialise(dealt.repartition("cell").sortWithinPartitions("cell").mapInArrow(close, "a long, b long"))
+    cell = F.xxhash64("a", "b").alias("cell")
+    sides = near.select(cell, F.col("a").alias("block"), F.lit(False).alias("second")).union(near.select(cell, F.col("b").alias("block"), F.lit(True).alias("second")))
+
+    def link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in whole_groups(batches):
+            code, ids = t.column("cell").to_numpy(), t.column("id").to_numpy()
+            second = t.column("second").to_numpy(zero_copy_only=False)
+            edge = np.flatnonzero(np.concatenate(([True], code[1:] != code[:-1])))
+            for a, b in zip(edge.tolist(), [*edge[1:].tolist(), len(code)]):
+                x, two = _matrix(t.column("vec").slice(a, b - a)), second[a:b]
+                s = x[~two] @ x[two].T
+                i, j = np.unravel_index(int(s.argmax()), s.shape)
+                best = s[i, j : j + 1] >= threshold
+                yield pa.RecordBatch.from_arrays([pa.array(ids[a:b][~two][i : i + 1][best]), pa.array(ids[a:b][two][j : j + 1][best])], ["u", "v"])
+
+    return sides.join(members.select("block", "id", "vec"), "block").select("cell", "id", "vec", "second").repartition("cell").sortWithinPartitions("cell").mapInArrow(link, "u long, v long")
+
+
 def audit(vectors: DataFrame, parts: DataFrame, threshold: float, queries: int = 256) -> tuple[int, int]:
     """(pairs found, pairs there are) of a bounded hash sample of vectors against all, by brute force."""
     asked = vectors.join(parts, "id", "left").select("id", "label", "vec", F.coalesce("component", "id").alias("component")).orderBy(F.xxhash64("id")).limit(queries).collect()
@@ -197,7 +268,11 @@ def near_duplicates(df: DataFrame, threshold: float = 0.93, k: int = 10, orders:
         graph = materialise(refine(graph, vertices, k, 64, r))
         if r + 1 < rounds:
             continue
-        parts = materialise(connected_components(graph.where(F.col("sim") >= threshold), "u", "v"))
+        edges = graph.where(F.col("sim") >= threshold).select("u", "v")
+        parts = materialise(connected_components(edges, "u", "v"))
+        hidden = materialise(saturated_links(graph, parts, vertices, threshold, k))
+        if not hidden.isEmpty():
+            parts = materialise(connected_components(edges.union(hidden), "u", "v"))
         found, there = audit(vertices, parts, threshold)
         if found >= recall * there:
             break

@@ -336,6 +336,24 @@ def test_neighbours_against_brute_force(spark):
     assert nn_descent.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_full_lists_do_not_hide_links(spark):
+    # groups of more near copies than a list holds, with links only across them: every list is full of its own group
+    rng = np.random.default_rng(5)
+    c = rng.standard_normal(16)
+    c /= np.linalg.norm(c)
+    side = np.linalg.qr(np.column_stack([c, rng.standard_normal((16, 3))]))[0].T[1:]
+    centres = [c, np.cos(0.32) * c + np.sin(0.32) * side[0], np.cos(0.7) * c + np.sin(0.7) * side[1]]
+    x = np.concatenate([m + 0.012 * rng.standard_normal((30, 16)) for m in centres])
+    df = spark.createDataFrame([(i, [float(z) for z in v], 0) for i, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    near = u @ u.T >= 0.93
+    np.fill_diagonal(near, False)
+    assert near[:30, 30:60].sum() > 600 and not near[:60, 60:].any() and (u[:30] @ u[:30].T).min() > u[:30].dot(u[30:60].T).max()
+    got = {r.vec_id: r for r in nn_descent.near_duplicates(df).collect()}
+    assert [got[i].n_links for i in range(90)] == near.sum(1).tolist()
+    assert [got[i].component_id for i in range(90)] == [0] * 60 + [60] * 30
+
+
 # The pipeline
 
 
