@@ -20,3 +20,10 @@ def test_same_as_sql(spark, sf, name):
     for t in TABLES:
         con.execute(f"create view {t} as select * from '{sf}/{t}.parquet'")
     assert rows(entry.queries()[name](spark, sf).toPandas()) == rows(con.execute(entry.oracle_sql()[name]).df())
+
+
+def test_array_sets_of_all_suppliers(spark, sf):
+    for folder in (sf, "/root/testdata/sf0.01"):
+        n = spark.read.parquet(f"{folder}/lineitem.parquet").where("l_suppkey is not null and l_partkey is not null").select("l_suppkey").distinct().count()
+        assert entry.queries()["array_sets_all"](spark, folder).count() == n * (n - 1) // 2
+        test_same_as_sql(spark, folder, "array_sets_all")
