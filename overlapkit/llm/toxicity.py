@@ -1,6 +1,7 @@
 """Toxicity scores of whole texts by a bidirectional gated recurrent network, trained in numpy.
 
-A text is cut into overlapping windows of words. A word enters as word inputs (its log odds in
+A text is cut into overlapping windows of words; a word of over 64 bytes (scripts without spaces,
+glued tokens) is cut into overlapping pieces that enter as words. A word enters as word inputs (its log odds in
 the labelled documents, a trained embedding) and character inputs (largest and mean log odds of
 its character n-grams, the mean of their trained embeddings). Two gated recurrent layers read a
 window in both directions, attention pools their states, and a logistic unit scores it. The score
@@ -24,16 +25,27 @@ from pyspark.sql import functions as F
 WIDTH, STRIDE = 32, 24  # words of a window, words between the starts of two
 HIDDEN, EMBED = 12, 6
 ODDS_BITS, WORD_BITS, GRAM_BITS = 18, 15, 16
+LONGEST, PIECE_STRIDE = 64, 48  # bytes of a word taken whole; bytes between the starts of a longer one's pieces
+CUT = b"\0"  # in no word
 SPACED = bytes(c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 
 
 def words_of(text: str | None) -> list[bytes]:
-    return text.lower().encode("utf-8", "replace").translate(SPACED).split() if text else []
+    """Words of a text; longer ones than LONGEST bytes as overlapping pieces, with CUT at cut ends."""
+    words = text.lower().encode("utf-8", "replace").translate(SPACED).split() if text else []
+    if all(len(w) <= LONGEST for w in words):
+        return words
+    return [p for w in words for p in (pieces_of(w) if len(w) > LONGEST else (w,))]
+
+
+def pieces_of(word: bytes) -> list[bytes]:
+    starts = range(0, len(word) - LONGEST + PIECE_STRIDE, PIECE_STRIDE)
+    return [CUT * (i > 0) + word[i : i + LONGEST] + CUT * (i + LONGEST < len(word)) for i in starts]
 
 
 def grams_of(word: bytes) -> list[int]:
-    """Hashes of the character n-grams of 3 to 5 bytes, with marks at both ends of the word."""
-    w = b"^" + word[:64] + b"$"
+    """Hashes of the character n-grams of 3 to 5 bytes, with marks at both ends of the word (none where it is cut)."""
+    w = (b"" if word.startswith(CUT) else b"^") + word.strip(CUT) + (b"" if word.endswith(CUT) else b"$")
     n = len(w)
     return [crc32(w[i : i + k]) for k in (3, 4, 5) for i in range(n - k + 1)] or [crc32(w)]
 

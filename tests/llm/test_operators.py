@@ -287,6 +287,19 @@ def test_toxicity_learns_and_scores_all_windows(spark):
     assert toxicity.drop_toxic(odd_docs(spark), net).columns == odd_docs(spark).columns
 
 
+def test_long_words_are_read_to_their_end(spark):
+    for size in (3, 64, 65, 112, 113, 500):
+        word = bytes(97 + i * i % 23 for i in range(size))
+        want = {toxicity.crc32(m[i : i + k]) for m in [b"^" + word + b"$"] for k in (3, 4, 5) for i in range(len(m) - k + 1)}
+        assert {g for w in toxicity.words_of(word.decode()) for g in toxicity.grams_of(w)} == want
+    rng = random.Random(4)
+    text = lambda bad: " ".join(rng.choice(["grubworm", "vileness"] if bad and rng.random() < 0.2 else ["alpha", "beta", "gamma", "delta", "omega"]) for _ in range(40))
+    net = toxicity.fit([(text(i % 2 == 1), i % 2) for i in range(300)])
+    glued = lambda bad: "\u00a0".join(["alpha"] * 40 + (["grubworm", "vileness"] * 8 if bad else ["beta"] * 16))
+    clean, toxic = toxicity.Scorer(net).scores([glued(False), glued(True)])
+    assert toxic > 0.7 > clean
+
+
 def test_forward_sums_over_segmentations():
     pieces = ["▁", "▁a", "a", "b", "ab", "ba"]
     p = np.array([[0.1, 0.2, 0.2, 0.1, 0.3, 0.1]])
