@@ -150,16 +150,16 @@ def exact_links(vectors: DataFrame, parts: DataFrame, threshold: float, block: i
     return dealt.mapInArrow(count, "id long, linked long").groupBy("id").agg(F.sum("linked").alias("linked"))
 
 
-def saturated_links(graph: DataFrame, parts: DataFrame, vectors: DataFrame, threshold: float, k: int, block: int = 512) -> DataFrame:
+def saturated_links(graph: DataFrame, parts: DataFrame, vectors: DataFrame, threshold: float, k: int | None, block: int = 512) -> DataFrame:
     """Edges (u, v) that join components where full lists hide a link: one for each two blocks that have any.
 
     A vertex with k neighbours of the threshold may have links that its list has no room for; one
     with fewer has them all in its list. So a link that no list holds has two saturated ends.
     Those of a component are cut into blocks; two blocks of different components are compared
     vector by vector unless the angle between their centres exceeds the sum of their radii and of
-    the threshold's angle, where the triangle inequality leaves no link.
+    the threshold's angle, where the triangle inequality leaves no link. With k None all vertices count as saturated.
     """
-    full = graph.where(F.col("sim") >= threshold).groupBy("u").count().where(F.col("count") >= k).select(F.col("u").alias("id"))
+    full = vectors.select("id") if k is None else graph.where(F.col("sim") >= threshold).groupBy("u").count().where(F.col("count") >= k).select(F.col("u").alias("id"))
     rows = vectors.join(full, "id", "left_semi").join(parts, "id").select("id", "vec", "component", F.xxhash64("label", F.size("vec")).alias("space"))
     sized = rows.groupBy("space", "component").agg(F.ceil(F.count("*") / block).alias("blocks"))
     cut = F.xxhash64("space", "component", F.pmod(F.xxhash64("id"), "blocks")).alias("block")
@@ -276,6 +276,10 @@ def near_duplicates(df: DataFrame, threshold: float = 0.93, k: int = 10, orders:
         found, there = audit(vertices, parts, threshold)
         if found >= recall * there:
             break
+    else:  # the rounds ran out below the recall: every vertex is compared as if its list were full
+        every = vertices.select("id").distinct().join(parts, "id", "left").select("id", F.coalesce("component", "id").alias("component"))
+        hidden = materialise(saturated_links(graph, every, vertices, threshold, None))
+        parts = materialise(connected_components(edges.union(hidden).union(parts.select("id", "component")), "u", "v"))
     linked = exact_links(vertices.select("id", "vec", "weight"), parts, threshold)
     known = vertices.join(parts, "id", "left").join(linked, "id", "left").select("label", "vec", (F.coalesce("linked", F.lit(0)) + F.col("weight") - 1).alias("links"), F.coalesce("component", "id").alias("component"))
     rows = df.select(F.col(id_col).cast("long").alias("vec_id"), F.col(label_col).alias("label"), F.col(vector_col).cast("array<double>").alias("vec"))

@@ -367,6 +367,20 @@ def test_full_lists_do_not_hide_links(spark):
     assert [got[i].component_id for i in range(90)] == [0] * 60 + [60] * 30
 
 
+def test_low_recall_ends_in_an_exact_comparison(spark, monkeypatch):
+    rng = np.random.default_rng(8)
+    base = rng.standard_normal((300, 16))
+    x = rng.permutation(np.concatenate([base, base[:60] + 0.15 * rng.standard_normal((60, 16))]))
+    df = spark.createDataFrame([(i, [float(z) for z in v], 0) for i, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    near = u @ u.T >= 0.93
+    np.fill_diagonal(near, False)
+    asked = []
+    monkeypatch.setattr(nn_descent, "audit", lambda *a: asked.append(1) or (0, 1))
+    got = {r.vec_id: r.n_links for r in nn_descent.near_duplicates(df, k=2, orders=1, block=4, rounds=1, more_rounds=0).collect()}
+    assert asked and near.sum() > 60 and [got[i] for i in range(len(x))] == near.sum(1).tolist()
+
+
 # The pipeline
 
 
