@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import uuid
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -21,6 +21,28 @@ def utf8_list(column: pa.Array) -> list:
     return column.cast(pa.large_binary() if pa.types.is_large_string(column.type) else pa.binary()).to_pylist()
 
 
+def free_names(taken: Iterable[str], *names: str) -> list[str]:
+    """names, each with underscores at its end until no column of taken has it (Spark ignores case)."""
+    used = {t.lower() for t in taken}
+    out = []
+    for n in names:
+        while n.lower() in used:
+            n += "_"
+        used.add(n.lower())
+        out.append(n)
+    return out
+
+
+def places(n: int) -> list[str]:
+    """Names of n columns by their places: inside a pass no name of a user's column can clash."""
+    return [f"c{i}" for i in range(n)]
+
+
+def placed(types: list[str]) -> str:
+    """Schema text of columns named by their places."""
+    return ", ".join(f"c{i} {t}" for i, t in enumerate(types))
+
+
 def whole_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
     """Sorted batches as tables that never cut a run of equal values of the first column."""
     held: list[pa.RecordBatch] = []
