@@ -1,9 +1,9 @@
 """Toxicity scores of whole texts by a bidirectional gated recurrent network, trained in numpy.
 
 A text is cut into overlapping windows of words; a word of over 64 bytes (scripts without spaces,
-glued tokens) is cut into overlapping pieces that enter as words. A word enters as word inputs (its log odds in
-the labelled documents, a trained embedding) and character inputs (largest and mean log odds of
-its character n-grams, the mean of their trained embeddings). Two gated recurrent layers read a
+glued tokens) is cut into overlapping pieces that enter as words. A word enters as word inputs (its
+log odds in the labelled documents, the largest log odds of its beginnings, a trained embedding) and character
+inputs (largest and mean log odds of its character n-grams, the mean of their trained embeddings). Two gated recurrent layers read a
 window in both directions, attention pools their states, and a logistic unit scores it. The score
 of a text is that of its most toxic window, calibrated on the labelled documents.
 
@@ -14,6 +14,7 @@ Log odds that train the network leave out the document at hand.
 
 from __future__ import annotations
 
+import heapq
 from collections.abc import Iterator
 from zlib import crc32
 
@@ -22,10 +23,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from overlapkit.llm.common import free_names, placed, places
+
 WIDTH, STRIDE = 32, 24  # words of a window, words between the starts of two
 HIDDEN, EMBED = 12, 6
+ODDS = 4  # inputs that are log odds: of the word, largest and mean of its n-grams, largest of its beginnings
 ODDS_BITS, WORD_BITS, GRAM_BITS = 18, 15, 16
 LONGEST, PIECE_STRIDE = 64, 48  # bytes of a word taken whole; bytes between the starts of a longer one's pieces
+STEMS = range(4, 9)  # bytes of the beginnings of words that are inputs
 CUT = b"\0"  # in no word
 SPACED = bytes(c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 
@@ -50,6 +55,12 @@ def grams_of(word: bytes) -> list[int]:
     return [crc32(w[i : i + k]) for k in (3, 4, 5) for i in range(n - k + 1)] or [crc32(w)]
 
 
+def stems_of(word: bytes) -> list[int]:
+    """Hashes of the beginnings of a word, of STEMS bytes; a shorter word is its own only one."""
+    w = word.strip(CUT)
+    return [crc32(w[:k]) for k in STEMS if k <= len(w)] or [crc32(w)]
+
+
 def window_starts(n: int) -> range:
     """Starts of all windows of a text of n words; the last one reaches its end."""
     return range(0, max(1, n - WIDTH + STRIDE), STRIDE)
@@ -94,32 +105,43 @@ def _gru_back(dout: np.ndarray, u: np.ndarray, kept: list) -> tuple[np.ndarray,
     return dp, du
 
 
+def flat(lists) -> tuple[np.ndarray, np.ndarray]:
+    """(numbers one after another, how many of each list)."""
+    lists = list(lists)
+    n = np.fromiter(map(len, lists), np.int64, len(lists))
+    return np.fromiter((x for y in lists for x in y), np.int64, int(n.sum())), n
+
+
+def largest(odds: np.ndarray, g: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """Largest odds among the hashes of each list."""
+    return np.maximum.reduceat(odds[g & ((1 << ODDS_BITS) - 1)], np.cumsum(n) - n) if len(n) else np.zeros(0, np.float32)
+
+
 class Network:
     """Parameters, word features and the forward pass."""
 
     def __init__(self, seed: int = 11):
         rng = np.random.default_rng(seed)
-        d = 3 + 2 * EMBED
+        d = ODDS + 2 * EMBED
         f = lambda *s: (rng.standard_normal(s) * 0.2).astype(np.float32)
         self.p = {"we": f(1 << WORD_BITS, EMBED) * 0.1, "ce": f(1 << GRAM_BITS, EMBED) * 0.1, "wf": f(d, 3 * HIDDEN), "wb": f(d, 3 * HIDDEN), "bf": np.zeros(3 * HIDDEN, np.float32), "bb": np.zeros(3 * HIDDEN, np.float32), "uf": f(HIDDEN, 3 * HIDDEN), "ub": f(HIDDEN, 3 * HIDDEN), "att": f(2 * HIDDEN), "out": f(2 * HIDDEN), "bias": np.zeros(1, np.float32)}
-        self.word_odds = self.gram_odds = np.zeros(1 << ODDS_BITS, np.float32)
+        self.word_odds = self.gram_odds = self.stem_odds = np.zeros(1 << ODDS_BITS, np.float32)
         self.scale = (1.0, 0.0)  # calibration of a document's largest logit
 
-    def features(self, words: list[bytes], grams: list[list[int]], word_odds=None, gram_odds=None):
+    def features(self, words: list[bytes], grams: list[list[int]]):
         """(inputs, word rows, flat n-gram rows, their starts and lengths) of some words."""
         h = np.fromiter(map(crc32, words), np.int64, len(words))
-        n = np.fromiter(map(len, grams), np.int64, len(grams))
-        g = np.fromiter((x for y in grams for x in y), np.int64, int(n.sum()))
-        return self.inputs(h, g, n, word_odds, gram_odds)
+        g, n = flat(grams)
+        return self.inputs(h, g, n, largest(self.stem_odds, *flat(map(stems_of, words))))
 
-    def inputs(self, h: np.ndarray, g: np.ndarray, n: np.ndarray, word_odds=None, gram_odds=None):
-        """The same from hashes: h of the words, g of their n-grams one after another, n of each."""
+    def inputs(self, h: np.ndarray, g: np.ndarray, n: np.ndarray, stem: np.ndarray, word_odds=None, gram_odds=None):
+        """The same from hashes: h of the words, g of their n-grams one after another, n of each; stem: largest odds of their beginnings."""
         wo, go = (self.word_odds if word_odds is None else word_odds), (self.gram_odds if gram_odds is None else gram_odds)
         s = np.cumsum(n) - n
         odds = go[g & ((1 << ODDS_BITS) - 1)]
         rows, grows = h & ((1 << WORD_BITS) - 1), g & ((1 << GRAM_BITS) - 1)
         chars = np.add.reduceat(self.p["ce"][grows], s) / n[:, None].astype(np.float32)
-        x = np.concatenate((wo[h & ((1 << ODDS_BITS) - 1)][:, None], np.maximum.reduceat(odds, s)[:, None], (np.add.reduceat(odds, s) / n)[:, None].astype(np.float32), self.p["we"][rows], chars), 1).astype(np.float32)
+        x = np.concatenate((wo[h & ((1 << ODDS_BITS) - 1)][:, None], np.maximum.reduceat(odds, s)[:, None], (np.add.reduceat(odds, s) / n)[:, None].astype(np.float32), stem[:, None], self.p["we"][rows], chars), 1).astype(np.float32)
         return x, rows, grows, s, n
 
     def project(self, x: np.ndarray) -> np.ndarray:
@@ -169,8 +191,8 @@ class Network:
         g["bf"], g["bb"] = dproj[:, :k].sum(0), dproj[:, k:].sum(0)
         dx = dproj[:, :k] @ p["wf"].T + dproj[:, k:] @ p["wb"].T
         g["we"], g["ce"] = np.zeros_like(p["we"]), np.zeros_like(p["ce"])
-        np.add.at(g["we"], rows, dx[:, 3 : 3 + EMBED])
-        np.add.at(g["ce"], grows, np.repeat(dx[:, 3 + EMBED :] / n[:, None].astype(np.float32), n, axis=0))
+        np.add.at(g["we"], rows, dx[:, ODDS : ODDS + EMBED])
+        np.add.at(g["ce"], grows, np.repeat(dx[:, ODDS + EMBED :] / n[:, None].astype(np.float32), n, axis=0))
         return loss, g
 
 
@@ -192,26 +214,32 @@ def fit(rows: list[tuple[str, int]], epochs: int = 3, windows: int = 3, batch: i
     mask = (1 << ODDS_BITS) - 1
     index: dict[bytes, int] = {b"": 0}
     docs = [(np.fromiter((index.setdefault(x, len(index)) for x in w), np.int64, len(w)), y) for w, y in docs]
-    grams = list(map(grams_of, index))
-    sizes = np.fromiter(map(len, grams), np.int64, len(grams))
-    flat = np.fromiter((x for y in grams for x in y), np.uint32, int(sizes.sum()))
-    begin, hashes = np.cumsum(sizes) - sizes, np.fromiter(map(crc32, index), np.int64, len(index))
-    del grams, index
-
-    def grams_at(ids: np.ndarray) -> np.ndarray:
-        n = sizes[ids]
-        return flat[np.arange(n.sum()) + np.repeat(begin[ids] - (np.cumsum(n) - n), n)].astype(np.int64)
-
-    counts = {(kind, y): np.zeros(mask + 1, np.float32) for kind in "wg" for y in (0, 1)}
+    hashes = np.fromiter(map(crc32, index), np.int64, len(index))
+    kinds = {}
+    for kind, cut_up in (("g", grams_of), ("s", stems_of)):
+        numbers, sizes = flat(map(cut_up, index))
+        kinds[kind] = numbers.astype(np.uint32), sizes, np.cumsum(sizes) - sizes
+    del index, numbers
+    sizes = kinds["g"][1]
+
+    def at_words(ids: np.ndarray, kind: str) -> np.ndarray:
+        numbers, n, begin = kinds[kind][0], kinds[kind][1][ids], kinds[kind][2]
+        return numbers[np.arange(n.sum()) + np.repeat(begin[ids] - (np.cumsum(n) - n), n)].astype(np.int64)
+
+    def inputs(ids: np.ndarray, y: int):
+        return net.inputs(hashes[ids], at_words(ids, "g"), sizes[ids], largest(tables["s"][y], at_words(ids, "s"), kinds["s"][1][ids]), tables["w"][y], tables["g"][y])
+
+    counts = {(kind, y): np.zeros(mask + 1, np.float32) for kind in "wgs" for y in (0, 1)}
     for ids, y in docs:
         own = np.unique(ids)
         counts["w", y][np.unique(hashes[own] & mask)] += 1
-        counts["g", y][np.unique(grams_at(own) & mask)] += 1
+        for kind in "gs":
+            counts[kind, y][np.unique(at_words(own, kind) & mask)] += 1
     tables = {}
-    for kind in "wg":
+    for kind in "wgs":
         t, c = counts[kind, 1], counts[kind, 0]
         tables[kind] = {None: _odds(t, c, share), 1: _odds(t - 1, c, share), 0: _odds(t, c - 1, share)}
-    net.word_odds, net.gram_odds = tables["w"][None], tables["g"][None]
+    net.word_odds, net.gram_odds, net.stem_odds = (tables[kind][None] for kind in "wgs")
 
     def cut(ids: np.ndarray) -> np.ndarray:
         """(windows, WIDTH) word numbers, 0 where a window has no word."""
@@ -222,15 +250,15 @@ def fit(rows: list[tuple[str, int]], epochs: int = 3, windows: int = 3, batch: i
 
     def prepare(wins: np.ndarray, y: int):
         words, ids = np.unique(np.concatenate(([0], wins.T.ravel())), return_inverse=True)
-        return net.inputs(hashes[words], grams_at(words), sizes[words], tables["w"][y], tables["g"][y]), ids[1:].reshape(WIDTH, len(wins))
+        return inputs(words, y), ids[1:].reshape(WIDTH, len(wins))
 
     def ranked(y: int, by_network: bool) -> list[tuple[np.ndarray, np.ndarray]]:
         """(windows, values) of each document of a class, worst window first."""
         value_of = np.zeros((len(sizes), 6 * HIDDEN if by_network else 1), np.float32)
         for at in range(0, len(sizes), 20_000):
             part = np.arange(at, min(at + 20_000, len(sizes)))
-            x = net.inputs(hashes[part], grams_at(part), sizes[part], tables["w"][y], tables["g"][y])[0]
-            value_of[part] = net.project(x) if by_network else x[:, :2].sum(1, keepdims=True)
+            x = inputs(part, y)[0]
+            value_of[part] = net.project(x) if by_network else x[:, [0, 1, 3]].sum(1, keepdims=True)
         value_of[0] = 0 if by_network else -9
         out = []
         for ids, z in docs:
@@ -340,41 +368,69 @@ class Scorer:
         return np.where(np.isfinite(best), out, min(0.01, float(_sigmoid(b))) if a else _sigmoid(b))
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, per_class: int = 2000, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> list[tuple[str, int]]:
-    """At most per_class labelled whole texts of each class, those of the smallest hashes of their ids."""
+def training_rows(docs: DataFrame, labels: DataFrame, per_class: int = 2000, max_bytes: int = 64 << 20, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> list[tuple[str, int]]:
+    """At most per_class labelled whole texts and max_bytes of text of each class, those of the smallest hashes of their ids.
+
+    Texts of over an eighth of max_bytes are no training texts, and the others are taken whole up to
+    max_bytes together, so the driver holds a bounded sample. Null labels, ids and texts are no rows.
+    """
+    key, text = F.col(f"`{id_col}`"), F.col(f"`{text_col}`").cast("string")
     picked = None
     for y in (0, 1):
-        part = labels.where(F.col(label_col) == y).select(F.col(id_col), F.lit(y).alias("__y")).distinct().orderBy(F.xxhash64(F.col(id_col)), F.col(id_col)).limit(per_class)
+        part = labels.where(F.col(f"`{label_col}`") == y).where(key.isNotNull()).select(key.alias("id"), F.lit(y).alias("y")).distinct().orderBy(F.xxhash64("id"), "id").limit(per_class)
         picked = part if picked is None else picked.union(part)
-    found = docs.select(id_col, text_col).join(F.broadcast(picked), id_col).where(F.col(text_col).isNotNull())  # at most 2 x per_class ids
-    return sorted((r[text_col], r["__y"]) for r in found.select(text_col, "__y").toLocalIterator())
+    texts = docs.select(key.alias("id"), text.alias("text")).where(F.octet_length("text") <= max_bytes // 8).join(F.broadcast(picked), "id")  # at most 2 x per_class ids
+    held: list[list[tuple]] = [[], []]  # of each class a heap, largest hash first
+    size, past = [0, 0], [None, None]  # bytes held; negative of the least hash passed over
+    for r in texts.select(F.xxhash64("id").alias("h"), "id", "text", "y").toLocalIterator():
+        heapq.heappush(held[r.y], (-r.h, r.id, r.text))
+        size[r.y] += len(r.text.encode())
+        while size[r.y] > max_bytes:
+            h, _, t = heapq.heappop(held[r.y])
+            size[r.y] -= len(t.encode())
+            past[r.y] = h if past[r.y] is None else max(past[r.y], h)
+    return sorted((t, y) for y in (0, 1) for h, _, t in held[y] if past[y] is None or h > past[y])
 
 
 def train(docs: DataFrame, labels: DataFrame, per_class: int = 2000, **options) -> Network:
+    """A network from a bounded sample of labelled documents (per_class, max_bytes of training_rows).
+
+    Null texts, ids and labels are left out, empty texts say nothing, very long ones are cut into all their windows;
+    a document with both labels counts for both; repeated rows count again; other columns are
+    ignored whatever their names. Without a document of both classes the network gives one score.
+    """
     return fit(training_rows(docs, labels, per_class, **options))
 
 
 def score(docs: DataFrame, net: Network, id_col: str = "doc_id", text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
-    """Per document: doc_id, score (0 to 1). Null texts and texts without a word get a low score.
+    """Per document: doc_id, score (0 to 1), and the columns keep between them.
 
-    Repeated rows and null ids give a row each; an empty table gives no rows; all windows of whole
-    texts are scored, in one pass without a shuffle.
+    Null texts and texts without a word get a low score. All windows of whole texts are scored, of
+    very long ones as well, in one pass without a shuffle. Repeated rows, ties and null ids give a row
+    each; an empty table gives no rows. Columns outside keep are ignored; a result whose name a
+    kept column has gets an underscore at its end.
     """
     keep = keep or []
     sent = docs.sparkSession.sparkContext.broadcast(net)  # bounded by the network's size
+    first, last = free_names(keep, "doc_id", "score")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(sent.value)
         for whole in batches:
             for at in range(0, whole.num_rows, 1000):
                 b = whole.slice(at, 1000)
-                yield pa.RecordBatch.from_arrays([b.column(0), *(b.column(2 + i) for i in range(len(keep))), pa.array(scorer.scores(b.column(1).to_pylist()), pa.float64())], ["__id" if keep else "doc_id", *keep, "__score" if keep else "score"])
+                yield pa.RecordBatch.from_arrays([b.column(0), *(b.column(2 + i) for i in range(len(keep))), pa.array(scorer.scores(b.column(1).to_pylist()), pa.float64())], places(len(keep) + 2))
 
-    kept = [f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep]
-    schema = ", ".join(["__id long" if keep else "doc_id long", *kept, "__score double" if keep else "score double"])
-    return docs.select(F.col(id_col).cast("long").alias("__id"), F.col(text_col).cast("string").alias("__text"), *[F.col(f"`{c}`") for c in keep]).mapInArrow(run, schema)
+    types = ["long", *(docs.schema[c].dataType.simpleString() for c in keep), "double"]
+    source = docs.select(F.col(f"`{id_col}`").cast("long"), F.col(f"`{text_col}`").cast("string"), *[F.col(f"`{c}`") for c in keep]).toDF(*places(len(keep) + 2))
+    return source.mapInArrow(run, placed(types)).toDF(first, *keep, last)
 
 
 def drop_toxic(docs: DataFrame, net: Network, threshold: float = 0.7, **options) -> DataFrame:
-    """docs without those of a score of the threshold or more; columns as they were."""
-    return score(docs, net, keep=docs.columns, **options).where(F.col("__score") < threshold).select(*[f"`{c}`" for c in docs.columns])
+    """docs without those of a score of the threshold or more; columns as they were.
+
+    Rows with a null or empty text stay, repeated rows go or stay together, a score equal to the
+    threshold goes; an empty table stays empty; columns may have any names.
+    """
+    out = score(docs, net, keep=docs.columns, **options)
+    return out.where(F.col(f"`{out.columns[-1]}`") < threshold).select(*[F.col(f"`{c}`") for c in docs.columns])
