@@ -16,20 +16,31 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from overlapkit.llm.common import free_names, placed, places
 from overlapkit.llm.vocab import DEFAULT_MODEL, NORMAL, SPACE, USER, read_model
 
-WORDS = re.compile(r"[^\W\d_]+")
+WORDS = re.compile(r"[^\W\d_]+")  # letters, and numerals such as ½ that words_in() takes out
 FLOOR = 1e-7  # probability of one character that no piece of a language has
 TINY = 1e-290
+SENT_IDS = 200_000  # training ids, of all languages, that are broadcast
 
 
-def vocabulary(path: str = DEFAULT_MODEL, longest: int = 8) -> list[str]:
-    """Pieces of letters, lower-cased; the space mark at the start of a word stays."""
+def words_in(text: str | None) -> list[str]:
+    """Lower-cased runs of letters of a text."""
+    words = WORDS.findall(text.lower()) if text else []
+    if all(map(str.isalpha, words)):
+        return words
+    return [x for w in words for x in ("".join(c if c.isalpha() else " " for c in w).split())]
+
+
+def vocabulary(path: str = DEFAULT_MODEL) -> list[str]:
+    """Every piece of the model file that can be part of a word, lower-cased: letters, or the space mark at a word's start and letters."""
     m = read_model(path)
     low = {p.lower() for p, k in zip(m.pieces, m.kinds) if k in (NORMAL, USER)}
-    return sorted(p for p in low if p.lstrip(SPACE).isalpha() and SPACE not in p[1:] and len(p) <= longest)
+    return sorted(p for p in low if (p[1:] if p.startswith(SPACE) else p).isalpha() or p == SPACE)
 
 
 def word_counts(docs: DataFrame, lang_col: str = "lang", text_col: str = "text") -> DataFrame:
@@ -39,7 +50,7 @@ def word_counts(docs: DataFrame, lang_col: str = "lang", text_col: str = "text")
         for b in batches:
             counts: Counter = Counter()
             for lang, text in zip(b.column(0).to_pylist(), b.column(1)):
-                counts.update((lang, w) for w in WORDS.findall((text.as_py() or "").lower()))
+                counts.update((lang, w) for w in words_in(text.as_py()))
             langs, words = zip(*counts) if counts else ((), ())
             yield pa.RecordBatch.from_arrays([pa.array(langs, pa.string()), pa.array(words, pa.string()), pa.array(list(counts.values()), pa.int64())], ["lang", "word", "n"])
 
@@ -49,29 +60,38 @@ def word_counts(docs: DataFrame, lang_col: str = "lang", text_col: str = "text")
 def training_sample(labelled: DataFrame, per_lang: int, lang_col: str = "lang", id_col: str = "doc_id") -> DataFrame:
     """At most per_lang documents of each language, those of the smallest hash of their id.
 
-    One bounded top-k of ids a language; whole texts are fetched where they lie.
+    Ids are ranked within their language, which Spark limits in each partition before the shuffle;
+    whole texts are fetched where they lie.
     """
-    rows = labelled.where(F.col(lang_col).isNotNull() & F.col(id_col).isNotNull())
-    langs = [r[0] for r in rows.select(lang_col).distinct().toLocalIterator()]
-    picked = None
-    for lang in sorted(langs):
-        part = rows.where(F.col(lang_col) == lang).select(id_col).orderBy(F.xxhash64(F.col(id_col)), F.col(id_col)).limit(per_lang)
-        picked = part if picked is None else picked.union(part)
-    return labelled.limit(0) if picked is None else rows.join(F.broadcast(picked.distinct()), id_col, "left_semi")  # at most languages x per_lang ids
+    rows = labelled.where(F.col(f"`{lang_col}`").isNotNull() & F.col(f"`{id_col}`").isNotNull())
+    ids = rows.select(F.col(f"`{lang_col}`").alias("lang"), F.col(f"`{id_col}`").alias("id")).distinct()
+    ranked = ids.withColumn("rank", F.row_number().over(W.partitionBy("lang").orderBy(F.xxhash64("id"), "id"))).where(F.col("rank") <= per_lang)
+    picked = ranked.select("lang", "id").persist()
+    n = picked.count()
+    picked = F.broadcast(picked) if n <= SENT_IDS else picked  # beyond that many languages Spark joins by a shuffle
+    return rows.join(picked, [rows[f"`{lang_col}`"] == picked["lang"], rows[f"`{id_col}`"] == picked["id"]], "left_semi")
 
 
 def fit_pieces(words: dict[str, int], pieces: list[str], rounds: int = 2, smoothing: float = 0.05) -> np.ndarray:
     """Piece probabilities of one language from its word counts, by EM over all segmentations."""
-    index = {p: i for i, p in enumerate(pieces)}
-    longest = max(map(len, pieces), default=1)
+    trie: dict = {}
+    for i, p in enumerate(pieces):
+        node = trie
+        for c in p:
+            node = node.setdefault(c, {})
+        node[""] = i
     first = np.zeros(len(pieces))
     arcs_of = []
     for word, n in words.items():
         w = SPACE + word
         arcs = []
         for s in range(len(w)):
-            for e in range(s + 1, min(len(w), s + longest) + 1):
-                i = index.get(w[s:e])
+            node = trie
+            for e, c in enumerate(w[s:], s + 1):
+                node = node.get(c)
+                if node is None:
+                    break
+                i = node.get("")
                 if i is not None:
                     arcs.append((s, e, i))
                     first[i] += n * (e - s)
@@ -172,7 +192,7 @@ class SegmentModel:
 
     def predict(self, text: str | None) -> tuple[str, float]:
         """(language, its posterior); und and 0 for a text without letters."""
-        words = WORDS.findall(text.lower()) if text else []
+        words = words_in(text)
         if not words or not self.langs:
             return "und", 0.0
         get, slow = self.seen.get, self.logprobs
@@ -183,7 +203,12 @@ class SegmentModel:
 
 
 def train(labelled: DataFrame, per_lang: int = 500, model_path: str = DEFAULT_MODEL, lang_col: str = "lang", text_col: str = "text", id_col: str = "doc_id", rounds: int = 2) -> tuple[list[str], list[str], np.ndarray]:
-    """(languages, pieces, probabilities) from at most per_lang whole documents of each language."""
+    """(languages, pieces, probabilities) from at most per_lang whole documents of each language.
+
+    Rows without id, language or letters teach nothing; ties of a hash go by id; of repeated ids all
+    texts count; very long texts are read whole; other columns are ignored whatever their names; an empty
+    table gives a model without languages.
+    """
     pieces = vocabulary(model_path)
     sample = training_sample(labelled.select(id_col, lang_col, text_col), per_lang, lang_col, id_col)
     by_lang: dict[str, dict[str, int]] = {}
@@ -195,23 +220,26 @@ def train(labelled: DataFrame, per_lang: int = 500, model_path: str = DEFAULT_MO
 
 
 def predict(docs: DataFrame, model: tuple[list[str], list[str], np.ndarray], id_col: str = "doc_id", text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
-    """Per document: doc_id, lang_pred, score.
+    """Per document: doc_id, columns keep, lang_pred, score.
 
     Null texts and texts without a letter are `und` with score 0; with no learned language all
-    are. Repeated rows and null ids give a row each; an empty table gives no rows. Whole texts,
-    one pass, no shuffle.
+    are. Equal scores go to the first language by name. Very long
+    texts are read whole; repeated rows and null ids give a row each; an empty table gives no rows. Columns outside keep are ignored; a result whose name a kept
+    column has gets an underscore at its end. One pass, no shuffle.
     """
     keep = keep or []
     sent = docs.sparkSession.sparkContext.broadcast(model)  # bounded: languages x pieces
+    first, *last = free_names(keep, "doc_id", "lang_pred", "score")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         machine = SegmentModel(*sent.value)
         for b in batches:
             found = [machine.predict(t.as_py()) for t in b.column(1)]
-            yield pa.RecordBatch.from_arrays([b.column(0), *(b.column(2 + i) for i in range(len(keep))), pa.array([x[0] for x in found], pa.string()), pa.array([x[1] for x in found], pa.float64())], ["doc_id", *keep, "lang_pred", "score"])
+            yield pa.RecordBatch.from_arrays([b.column(0), *(b.column(2 + i) for i in range(len(keep))), pa.array([x[0] for x in found], pa.string()), pa.array([x[1] for x in found], pa.float64())], places(len(keep) + 3))
 
-    kept = [f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep]
-    return docs.select(F.col(id_col).cast("long").alias("__id"), F.col(text_col).cast("string").alias("__text"), *[F.col(f"`{c}`") for c in keep]).mapInArrow(run, ", ".join(["doc_id long", *kept, "lang_pred string, score double"]))
+    types = ["long", *(docs.schema[c].dataType.simpleString() for c in keep), "string", "double"]
+    source = docs.select(F.col(f"`{id_col}`").cast("long"), F.col(f"`{text_col}`").cast("string"), *[F.col(f"`{c}`") for c in keep]).toDF(*places(len(keep) + 2))
+    return source.mapInArrow(run, placed(types)).toDF(first, *keep, *last)
 
 
 def held_out(id_col: str, folds: int, fold: int):
