@@ -66,8 +66,19 @@ def whole_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share; a local one only where the session names none (tests)."""
-    return spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints"
+    """The folder that driver and executors share: spark.checkpoint.dir.
+
+    Only in local mode, where all is one machine (tests), a folder of that machine serves instead.
+    """
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if folder:
+        return folder.rstrip("/")
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+    return "/tmp/checkpoints"
+
+
+_written: list[str] = []  # tables of this driver that are still there
 
 
 def materialise(df: DataFrame) -> DataFrame:
@@ -77,20 +88,36 @@ def materialise(df: DataFrame) -> DataFrame:
     computed twice.
     """
     spark = df.sparkSession
-    path = f"{shared_dir(spark).rstrip('/')}/tables/{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/tables/{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _written.append(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._written_to = path
     return out
 
 
+def delete(spark: SparkSession, path: str) -> None:
+    to = spark._jvm.org.apache.hadoop.fs.Path(path)
+    to.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(to, True)
+
+
 def forget(df: DataFrame | None) -> None:
     """Delete a table of materialise() that nothing will read again."""
     path = getattr(df, "_written_to", None)
-    if path:
-        spark = df.sparkSession
-        to = spark._jvm.org.apache.hadoop.fs.Path(path)
-        to.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(to, True)
+    if path in _written:
+        _written.remove(path)
+        delete(df.sparkSession, path)
+
+
+def tables_written() -> int:
+    """How many tables of materialise() there are; sweep() takes the number."""
+    return len(_written)
+
+
+def sweep(spark: SparkSession, since: int = 0) -> None:
+    """Delete the tables of materialise() that came after the first `since`; results that read them must be written by then."""
+    while len(_written) > since:
+        delete(spark, _written.pop())
 
 
 def connected_components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:

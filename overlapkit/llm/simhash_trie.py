@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from overlapkit.llm.common import connected_components, materialise, utf8_list, whole_groups
+from overlapkit.llm.common import free_names, connected_components, materialise, utf8_list, whole_groups
 
 BLOCK = 16  # bits of the blocks, of which one must agree
 NIBBLE = 4  # levels that the relational walk descends at once
@@ -212,16 +212,20 @@ def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
-    """docs with one document of each near-duplicate class: the one with the smallest id.
+    """docs with one document of each near-duplicate class: the one with the smallest id; columns as they were.
 
-    Of rows that share an id, or have none, one stays where its class has no smaller id.
+    Of rows that share an id, or have none, one stays where its class has no smaller id. Null, empty and
+    very long texts are classed like any other, whole; of equal rows any one stays; an empty table stays
+    empty; columns may have any names.
     """
-    odd = docs.groupBy(id_col).count().where(F.col("count").__gt__(1) | F.col(id_col).isNull())
+    key, columns = F.col(f"`{id_col}`"), [F.col(f"`{c}`") for c in docs.columns]
+    odd = docs.groupBy(key.alias("id")).agg(F.count("*").alias("n")).where("n > 1 or id is null")
+    row, kept = free_names([*docs.columns], "row", "kept")
     if odd.isEmpty():
-        parts = simhash_components(docs, id_col, **options)
-        return docs.join(parts.where("doc_id = component_id").select(F.col("doc_id").alias(id_col)), id_col, "left_semi").select(docs.columns)
+        parts = simhash_components(docs, id_col, **options).where("doc_id = component_id").select(F.col("doc_id").alias(kept))
+        return docs.join(parts, key.cast("long") == F.col(kept), "left_semi").select(*columns)
     # number the rows in the order of their ids, those without one last
-    order = F.coalesce(F.col(id_col).cast("long"), F.lit(2**63 - 1))
-    numbered = materialise(docs.withColumn("__o", order).repartitionByRange("__o").sortWithinPartitions("__o").drop("__o").withColumn("__row", F.monotonically_increasing_id()))
-    parts = simhash_components(numbered, "__row", **options)
-    return numbered.join(parts.where("doc_id = component_id").select(F.col("doc_id").alias("__row")), "__row", "left_semi").select(docs.columns)
+    order = F.coalesce(key.cast("long"), F.lit(2**63 - 1))
+    numbered = materialise(docs.withColumn(row, order).repartitionByRange(row).sortWithinPartitions(row).withColumn(row, F.monotonically_increasing_id()))
+    parts = simhash_components(numbered, row, **options).where("doc_id = component_id").select(F.col("doc_id").alias(kept))
+    return numbered.join(parts, F.col(row) == F.col(kept), "left_semi").select(*columns)

@@ -10,8 +10,10 @@ each sampled place has a rank among the sorted right parts and among the sorted
 its bucket, and two windows are equal if these ranks fall together at the depths they need.
 
 Buckets are the sampled grams. Grams that occur once are dropped before any text moves. The text
-around the others goes to its bucket, equal texts of one batch once. Buckets are sorted in blocks
-of bounded size, so memory does not grow with the corpus.
+around the others goes to its bucket, equal texts of one batch of documents once. Buckets are sorted
+whole, several small ones at a time. A bucket has at most one row for each different text around its
+gram in each batch, and a task holds the largest it gets: a gram between many different texts
+is the limit of its memory, not the size of the corpus or the number of copies.
 """
 
 from __future__ import annotations
@@ -109,11 +111,17 @@ def _segments(texts: list[bytes | None]) -> Iterator[list[int]]:
 
 
 def anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
-    """(h, uid, place): sampled places; place packs the offset and how far left its windows start."""
+    """(h, uid, place, known, deal): sampled places; place packs the offset and how far left its windows start.
+
+    known: the gram occurs more than once in the batch already. deal is the key to bring equal grams
+    together by: of a batch only the first place of a gram asks whether it occurs elsewhere, the
+    others are known and go anywhere, so a very common gram fills no task.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             uids, texts = b.column(0).to_numpy(), utf8_list(b.column(1))
+            parts: list[tuple] = []
             for group in _segments(texts):
                 joined = b"".join(texts[i] for i in group)
                 x = np.frombuffer(joined, np.uint8)
@@ -126,13 +134,21 @@ def anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
                     doc = np.zeros(len(at), np.int64) if len(x) >= SEGMENT else np.searchsorted(ends, at, "right")
                     local = at + off - begins[doc]
                     packed = (local << 16) | ((at - s0) << 8) | (at - s1)
-                    yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(uids[np.array(group, np.int64)[doc]]), pa.array(packed)], ["h", "uid", "place"])
+                    parts.append((h.view(np.int64), uids[np.array(group, np.int64)[doc]], packed))
+            if parts:
+                h, uid, place = map(np.concatenate, zip(*parts))
+                _, first, which, n = np.unique(h, return_index=True, return_inverse=True, return_counts=True)
+                asks = np.zeros(len(h), bool)
+                asks[first] = True
+                # the others are dealt by their row, mixed so that they spread evenly
+                anywhere = (uid * np.int64(0x2545F4914F6CDD1D) + place) ^ h
+                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(uid), pa.array(place), pa.array(n[which] > 1), pa.array(np.where(asks, h, anywhere))], ["h", "uid", "place", "known", "deal"])
 
-    return docs.select("uid", "text").mapInArrow(run, "h long, uid long, place long")
+    return docs.select("uid", "text").mapInArrow(run, "h long, uid long, place long, known boolean, deal long")
 
 
 def repeated(found: DataFrame) -> DataFrame:
-    """The rows of `anchors` whose gram occurs more than once."""
+    """(h, uid, place) of the rows of `anchors` whose gram occurs more than once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: pa.RecordBatch | None = None  # the last row, of which it is not yet known whether it is alone
@@ -141,6 +157,8 @@ def repeated(found: DataFrame) -> DataFrame:
             if not b.num_rows:
                 continue
             h = b.column(0).to_numpy()
+            known = b.column(3).to_numpy(zero_copy_only=False)
+            b = b.select(["h", "uid", "place"])
             if held is not None:
                 same = held.column(0)[0].as_py() == h[0]
                 if tied or same:
@@ -149,7 +167,7 @@ def repeated(found: DataFrame) -> DataFrame:
             else:
                 tied = False
             equal = h[1:] == h[:-1]
-            keep = np.concatenate(([tied], equal)) | np.concatenate((equal, [False]))
+            keep = known | np.concatenate(([tied], equal)) | np.concatenate((equal, [False]))
             out = b.slice(0, len(h) - 1).filter(pa.array(keep[:-1]))
             if out.num_rows:
                 yield out
@@ -158,7 +176,8 @@ def repeated(found: DataFrame) -> DataFrame:
         if held is not None and tied:
             yield held
 
-    return found.repartition("h").sortWithinPartitions("h").mapInArrow(run, found.schema)
+    # rows that ask are sorted by their gram; known rows that fall among them are repeated as well
+    return found.repartition("deal").sortWithinPartitions("h").select("h", "uid", "place", "known").mapInArrow(run, "h long, uid long, place long")
 
 
 REGION = "k long, h long, uid long, place long, region binary"
@@ -296,11 +315,12 @@ def remove_repeats(docs: DataFrame, length: int = 100, gram: int = 24, id_col: s
 
     Every byte is removed that a string of `length` bytes covers which also starts earlier: in a
     document of smaller id, or earlier in the same. Defined cases: a null text is empty; texts of
-    under `length` bytes lose nothing; documents without id come last; of documents with one id
-    the one whose text has the smaller hash comes first, and of equal rows any one. An empty table
-    gives no rows.
+    under `length` bytes lose nothing; very long ones are read whole, in overlapping segments;
+    documents without id come last; of documents with one id
+    the one whose text has the smaller hash comes first, and of equal rows any one. Other columns are
+    ignored whatever their names. An empty table gives no rows.
     """
-    base = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string").cast("binary"), F.lit(b"")).alias("text"))
+    base = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{text_col}`").cast("string").cast("binary"), F.lit(b"")).alias("text"))
     odd = base.groupBy("doc_id").count().where("count > 1 or doc_id is null")
     if odd.isEmpty():
         source = base.select(F.col("doc_id").alias("uid"), "text").where("uid is not null")

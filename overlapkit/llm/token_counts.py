@@ -82,9 +82,9 @@ class LongestMatch:
 def token_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model_path: str = DEFAULT_MODEL, memory_words: int = 300_000) -> DataFrame:
     """Per document: doc_id, n_words, n_tokens, n_unknown (words that count as one unknown token).
 
-    Words are what lies between white space. Null and empty texts count 0; repeated rows and
-    null ids give a row each; an empty table gives no rows; other columns are ignored. One pass,
-    no shuffle; counts of words seen before are remembered, up to memory_words in a task.
+    Words are what lies between white space. Null and empty texts count 0; very long texts and
+    words are read whole; repeated rows and null ids give a row each; an empty table gives no rows; other columns are ignored
+    whatever their names. One pass, no shuffle; counts of words seen before are remembered, up to memory_words in a task.
     """
     starts, goes_on = vocabulary(model_path)
     sent = docs.sparkSession.sparkContext.broadcast((starts, goes_on))  # bounded by the vocabulary file
@@ -112,4 +112,4 @@ def token_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
                 n_unknown.append(unknown)
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(x, pa.int64()) for x in (n_words, n_tokens, n_unknown))], ["doc_id", "n_words", "n_tokens", "n_unknown"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, n_words long, n_tokens long, n_unknown long")
+    return docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text_col}`").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_words long, n_tokens long, n_unknown long")
