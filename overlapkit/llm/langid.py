@@ -87,8 +87,8 @@ def fit_pieces(words: dict[str, int], pieces: list[str], rounds: int = 2, smooth
         arcs = []
         for s in range(len(w)):
             node = trie
-            for e, c in enumerate(w[s:], s + 1):
-                node = node.get(c)
+            for e in range(s + 1, len(w) + 1):
+                node = node.get(w[e - 1])
                 if node is None:
                     break
                 i = node.get("")
@@ -141,6 +141,7 @@ class SegmentModel:
 
     def __init__(self, langs: list[str], pieces: list[str], probs: np.ndarray, memory_words: int = 400_000):
         self.langs, self.memory_words = langs, memory_words
+        self.longest = max(map(len, pieces), default=1)
         self.trie: dict = {}
         for p, row in zip(pieces, probs.T.tolist()):
             node = self.trie
@@ -173,9 +174,10 @@ class SegmentModel:
                 b = alpha[s + 1]
                 alpha[s + 1] = [x * FLOOR for x in a] if b is None else [z + x * FLOOR for x, z in zip(a, b)]
             if max(alpha[s + 1]) < 1e-100:  # very long words: rescale what is still open
-                top = max(max(x) for x in alpha[s + 1 :] if x is not None)
+                reach = min(n, s + self.longest) + 1  # no arc has gone farther
+                top = max(max(x) for x in alpha[s + 1 : reach] if x is not None)
                 shift += math.log(top)
-                for j in range(s + 1, n + 1):
+                for j in range(s + 1, reach):
                     if alpha[j] is not None:
                         alpha[j] = [x / top for x in alpha[j]]
         return tuple(math.log(max(x, TINY)) + shift for x in alpha[n])
