@@ -228,11 +228,13 @@ class PieceTransducer:
 
     def _by_pairs(self, word: str, n: int, came: list) -> None:
         """With weights of 0 and infinity any finite path is a shortest one, and each place has but one, so
-        places may wait in any order: last in, first out, with long arcs last, reaches the end soonest."""
+        places may wait in any order and their arcs may be tried one at a time: last in, first out, with long
+        arcs first, reaches the end soonest."""
         size, pairs, start = len(self.out), self.pairs, self.start
-        waiting, last, s = [], -1, 0
+        waiting: list[tuple[int, int, list]] = []
+        s, last = 0, -1
         while True:
-            node = start
+            arcs, node = [], start
             for e in range(s, n):
                 after = node.get(word[e])
                 if after is None:
@@ -241,21 +243,26 @@ class PieceTransducer:
                         break
                 node = after
                 arc = node.get("")
-                if arc is None or came[e + 1] is not None:
-                    continue
-                piece = arc[0]
-                if last >= 0 and piece >= 0:
+                if arc is not None:
+                    arcs.append((e + 1, arc[0]))
+            while True:
+                while not arcs:
+                    if not waiting:
+                        raise ValueError("the model's pieces have no merges that lead to them")
+                    s, last, arcs = waiting.pop()
+                e, piece = arcs.pop()
+                if came[e] is None:
+                    if last < 0 or piece < 0:
+                        break
                     apart = pairs.get(last * size + piece)
-                    if not (self._stay_apart(last, piece) if apart is None else apart):
-                        continue
-                came[e + 1] = (s, piece)
-                waiting.append(e + 1)
-            if came[n] is not None:
+                    if apart or apart is None and self._stay_apart(last, piece):
+                        break
+            came[e] = (s, piece)
+            if e == n:
                 return
-            if not waiting:
-                raise ValueError("the model's pieces have no merges that lead to them")
-            s = waiting.pop()
-            last = came[s][1]
+            if arcs:
+                waiting.append((s, last, arcs))
+            s, last = e, piece
 
     def word_ids(self, word: str) -> tuple[int, ...]:
         found = self.paths.get(word)
