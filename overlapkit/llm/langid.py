@@ -25,7 +25,7 @@ from overlapkit.llm.vocab import DEFAULT_MODEL, NORMAL, SPACE, USER, read_model
 WORDS = re.compile(r"[^\W\d_]+")  # letters, and numerals such as ½ that words_in() takes out
 FLOOR = 1e-7  # probability of one character that no piece of a language has
 TINY = 1e-290
-SENT_IDS = 200_000  # training ids, of all languages, that are broadcast
+SENT_IDS = 200_000  # languages, and training ids of all of them, that are broadcast
 
 
 def words_in(text: str | None) -> list[str]:
@@ -60,12 +60,17 @@ def word_counts(docs: DataFrame, lang_col: str = "lang", text_col: str = "text")
 def training_sample(labelled: DataFrame, per_lang: int, lang_col: str = "lang", id_col: str = "doc_id") -> DataFrame:
     """At most per_lang documents of each language, those of the smallest hash of their id.
 
-    Ids are ranked within their language, which Spark limits in each partition before the shuffle;
-    whole texts are fetched where they lie.
+    A first pass counts the rows of each language, a second keeps ids whose hash lies below a share that
+    leaves about twice per_lang of them, so that no task ranks the ids of a whole language. Whole
+    texts are fetched where they lie.
     """
     rows = labelled.where(F.col(f"`{lang_col}`").isNotNull() & F.col(f"`{id_col}`").isNotNull())
-    ids = rows.select(F.col(f"`{lang_col}`").alias("lang"), F.col(f"`{id_col}`").alias("id")).distinct()
-    ranked = ids.withColumn("rank", F.row_number().over(W.partitionBy("lang").orderBy(F.xxhash64("id"), "id"))).where(F.col("rank") <= per_lang)
+    ids = rows.select(F.col(f"`{lang_col}`").alias("lang"), F.col(f"`{id_col}`").alias("id"))
+    counts = ids.groupBy("lang").agg(F.count("*").alias("n")).persist()
+    counts = F.broadcast(counts) if counts.count() <= SENT_IDS else counts
+    few = F.col("n") * (F.xxhash64("id") / F.lit(2.0**64) + 0.5) < 2 * per_lang
+    thin = ids.join(counts, "lang").where((F.col("n") <= 2 * per_lang) | few).select("lang", "id").distinct()
+    ranked = thin.withColumn("rank", F.row_number().over(W.partitionBy("lang").orderBy(F.xxhash64("id"), "id"))).where(F.col("rank") <= per_lang)
     picked = ranked.select("lang", "id").persist()
     n = picked.count()
     picked = F.broadcast(picked) if n <= SENT_IDS else picked  # beyond that many languages Spark joins by a shuffle
