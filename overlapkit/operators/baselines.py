@@ -14,6 +14,9 @@ from overlapkit.operators.lsh import explode_bands
 from overlapkit.plans.bands import Grid, choose_bands, make_grid
 
 
+SENT_VALUES = 1_000_000  # rows of a side that exact_pairs broadcasts
+
+
 @dataclass
 class StackIndex:
     """One banded index for each threshold; the highest that reports a pair gives its score."""
@@ -60,8 +63,10 @@ class SizePartLSH:
     @classmethod
     def create(cls, sigs: DataFrame, k: int = 64, parts: int = 8, family: str = "native") -> SizePartLSH:
         """Equal-depth parts of the sets that are there now."""
-        cut = sigs.withColumn("part", F.ntile(parts).over(W.orderBy("card", "set_id"))).groupBy("part").agg(F.max("card").alias("u"))
-        return cls(k, tuple(sorted({r.u for r in cut.collect()})), family, sigs.select("set_id", "card", "sig"))  # a row a part
+        n = sigs.count()
+        ends = [p * (n // parts) + min(p, n % parts) for p in range(1, parts + 1)]  # places of the last set of each part, by size
+        cut = sigs.agg(*[F.expr(f"percentile_disc({(e - 0.5) / n}) within group (order by card)") for e in ends if e]).first() if n else ()
+        return cls(k, tuple(sorted({int(u) for u in cut})), family, sigs.select("set_id", "card", "sig"))
 
     def part_of(self, card: Column) -> Column:
         """Number of the first part that takes the cardinality; larger sets go to the last."""
@@ -116,12 +121,21 @@ def exact_pairs(domains: DataFrame, other: DataFrame | None = None) -> DataFrame
     """(a, b, card_a, card_b, inter, js, jc_a, jc_b) of every pair with a common value.
 
     An inverted list: sets are joined on the values they share, never set by set. Values shared by
-    many sets are the cost; AQE splits their partitions.
+    many sets are the cost; AQE splits their partitions. With another collection, its values are first cut to
+    those that domains have, and only the sets that are met are counted; both by broadcast where the small
+    side's number of rows is checked to be at most SENT_VALUES.
     """
     left = domains.distinct()
-    right = left if other is None else other.distinct()
     ca = left.groupBy("set_id").agg(F.count("*").alias("card"))
-    cb = ca if other is None else right.groupBy("set_id").agg(F.count("*").alias("card"))
+    if other is None:
+        right, cb = left, ca
+    else:
+        asked = left.select("value").distinct().persist()
+        small = asked.count() <= SENT_VALUES
+        right = other.join(F.broadcast(asked) if small else asked, "value", "left_semi").select("set_id", "value").distinct().persist()
+        met = right.select("set_id").distinct()
+        met = F.broadcast(met) if small and met.count() <= SENT_VALUES else met
+        cb = other.join(met, "set_id", "left_semi").groupBy("set_id").agg(F.count_distinct("value").alias("card"))
     hit = left.select(F.col("set_id").alias("a"), "value").join(right.select(F.col("set_id").alias("b"), "value"), "value")
     hit = hit.where("a < b") if other is None else hit
     n = hit.groupBy("a", "b").agg(F.count("*").alias("inter"))

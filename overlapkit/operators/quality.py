@@ -39,11 +39,11 @@ def quality(pred: DataFrame, truth: DataFrame, thresholds: list[float], on: str
 
 
 def impactful(pairs: DataFrame, truth: DataFrame, thresholds: list[float]) -> DataFrame:
-    """(delta, n_impactful, n_true, ratio): corrections that remove a false positive at delta."""
+    """(delta, n_corrected, n_impactful, n_true, ratio): corrections used at all, and those that remove a false positive at delta."""
     p = pairs.select(F.least("query", "key").alias("a"), F.greatest("query", "key").alias("b"), "js_raw", "js")
     both = p.join(truth.select("a", "b", F.col("js").alias("true")), ["a", "b"], "full_outer").withColumn("delta", F.explode(F.array(*[F.lit(float(t)) for t in thresholds])))
     d, t = F.col("delta"), F.coalesce("true", F.lit(0.0))
-    out = both.groupBy("delta").agg(F.count_if((F.col("js_raw") > d) & (F.col("js") <= d) & (t <= d)).alias("n_impactful"), F.count_if(t > d).alias("n_true"))
+    out = both.groupBy("delta").agg(F.count_if(F.col("js") < F.col("js_raw")).alias("n_corrected"), F.count_if((F.col("js_raw") > d) & (F.col("js") <= d) & (t <= d)).alias("n_impactful"), F.count_if(t > d).alias("n_true"))
     return out.select("*", F.when(F.col("n_true") > 0, F.col("n_impactful") / F.when(F.col("n_true") > 0, F.col("n_true"))).alias("ratio"))
 
 

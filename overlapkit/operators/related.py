@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from overlapkit.operators.estimator import couple
 from overlapkit.operators.sketches import sketch_all
-from overlapkit.operators.slice_index import SliceIndex
+from overlapkit.operators.slice_index import SliceIndex, classes
 
 
 def apply_thresholds(pairs: DataFrame, js_threshold: float | None = None, jc_threshold: float | None = None, mode: str = "any", jc_side: str = "either") -> DataFrame:
@@ -44,11 +44,42 @@ def related_topk(pairs: DataFrame, k: int, by: str = "jc_q") -> DataFrame:
     return pairs.withColumn("rank", F.row_number().over(W.partitionBy("query").orderBy(F.desc(by), "key"))).where(F.col("rank") <= k)
 
 
-def pipeline(domains: DataFrame, sketch: str = "ooph", k: int = 64, step: float = 0.05, family: str = "native", card: str = "exact", **options) -> DataFrame:
-    """All pairs of a collection in one call: sketch, index, query, estimate, correct."""
+def related_classes(sigs: DataFrame, index: SliceIndex, **options) -> tuple[DataFrame, DataFrame]:
+    """(pairs of class representatives, membership): sets of equal signature and cardinality are joined once.
+
+    index has the settings and no rows. However many sets share a slice because they are equal (flags, tiny
+    domains), the join sees one of them. Membership is (member, rep) of every set.
+    """
+    reps, member = classes(sigs)
+    return related_all(reps, index.insert(reps), **options), member
+
+
+def expand_classes(pairs: DataFrame, member: DataFrame, js_threshold: float | None = None, jc_threshold: float | None = None, mode: str = "any", jc_side: str = "either") -> DataFrame:
+    """Every unordered pair of sets that pairs of representatives stand for, and those inside classes.
+
+    The output is as large as the pairs are many; related_classes() alone stays small.
+    """
+    m = member.select(F.col("member").alias("x"), F.col("rep").alias("query")), member.select(F.col("member").alias("y"), F.col("rep").alias("key"))
+    flip = F.col("x") > F.col("y")
+    both = pairs.join(m[0], "query").join(m[1], "key").drop("query", "key")
+    swap = {"card_q": "card_k", "card_k": "card_q", "jc_q": "jc_k", "jc_k": "jc_q"}
+    across = both.select(F.least("x", "y").alias("query"), F.greatest("x", "y").alias("key"), *[F.when(flip, F.col(swap[c])).otherwise(F.col(c)).alias(c) if c in swap else F.col(c) for c in both.columns if c not in ("x", "y")])
+    size = member.groupBy("rep").agg(F.count("*").alias("n"), F.first("card").alias("card")).where("n > 1")
+    inside = member.select(F.col("member").alias("query"), "rep").join(size, "rep").join(member.select(F.col("member").alias("key"), "rep"), "rep").where("query < key")
+    one = F.lit(1.0)
+    inside = apply_thresholds(inside.select("query", "key", F.col("card").alias("card_q"), F.col("card").alias("card_k"), *[one.alias(c) for c in ("js_raw", "js", "jc_q", "jc_k")], F.lit(False).alias("corrected")), js_threshold, jc_threshold, mode, jc_side)
+    shared = [c for c in inside.columns]
+    return across.select(*shared).unionByName(inside)
+
+
+def pipeline(domains: DataFrame, sketch: str = "ooph", k: int = 64, step: float = 0.05, family: str = "native", card: str = "hll", **options) -> tuple[DataFrame, DataFrame]:
+    """All pairs of a collection in one call: sketch, index, query, estimate, correct.
+
+    (pairs of class representatives, membership); expand_classes() gives the pairs of all sets. Cardinalities
+    come from the sketching pass unless card is "exact".
+    """
     sigs = sketch_all(domains, k, sketch, family, card)
-    index = SliceIndex.create(k, step, family=family).insert(sigs)
-    return related_all(sigs, index, **options)
+    return related_classes(sigs, SliceIndex.create(k, step, family=family), **options)
 
 
 def verify_exact(pairs: DataFrame, domains: DataFrame, js_threshold: float | None = None, jc_threshold: float | None = None) -> DataFrame:

@@ -18,8 +18,8 @@ from pyspark.sql import functions as F
 from overlapkit.functions.hashing import P31, base_hash, coefficients, h60_int
 
 
-def minhash(domains: DataFrame, k: int = 64, family: str = "native", seed: int = 1, impl: str | None = None) -> DataFrame:
-    """(set_id, sig): the minimum of each of k hash functions over the set.
+def minhash(domains: DataFrame, k: int = 64, family: str = "native", seed: int = 1, impl: str | None = None, lgk: int | None = None) -> DataFrame:
+    """(set_id, sig): the minimum of each of k hash functions over the set; with lgk also card, from an HLL state of the same pass.
 
     `expr` aggregates k minima in one pass with partial aggregation; `arrow` (default for k over
     64, where generated code would be too large) folds each batch in numpy before the shuffle.
@@ -29,8 +29,9 @@ def minhash(domains: DataFrame, k: int = 64, family: str = "native", seed: int =
     ac = coefficients(k, seed)
     if impl == "expr":
         x = domains.select("set_id", F.pmod(h, F.lit(P31)).alias("h"))
-        mins = x.groupBy("set_id").agg(*[F.min((F.lit(a) * F.col("h") + F.lit(c)) % P31).alias(f"m{i}") for i, (a, c) in enumerate(ac)])
-        return mins.select("set_id", F.array(*[F.col(f"m{i}") for i in range(k)]).alias("sig"))
+        card = [] if lgk is None else [F.hll_sketch_estimate(F.hll_sketch_agg("h", lgk)).alias("card")]
+        mins = x.groupBy("set_id").agg(*[F.min((F.lit(a) * F.col("h") + F.lit(c)) % P31).alias(f"m{i}") for i, (a, c) in enumerate(ac)], *card)
+        return mins.select("set_id", F.array(*[F.col(f"m{i}") for i in range(k)]).alias("sig"), *(["card"] if card else []))
 
     def fold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a, c = (np.array(x, np.int64) for x in zip(*ac))
@@ -148,13 +149,22 @@ def cardinality(domains: DataFrame, how: str = "exact", lgk: int = 12, rsd: floa
 
 
 def sketch_all(domains: DataFrame, k: int = 64, sketch: str = "ooph", family: str = "native", card: str = "exact") -> DataFrame:
-    """sigs (set_id, card, sig, raw_sig) of any sketch: minhash, oph, ophr, ooph, bottomk."""
+    """sigs (set_id, card, sig, raw_sig) of any sketch: minhash, oph, ophr, ooph, bottomk.
+
+    With card="hll" the one-hash sketches, and K-hash minima up to 64, take cardinalities from the pass that
+    sketches: one scan, one shuffle of minima. Exact counts shuffle every distinct value once more.
+    """
+    how = {"oph": "none", "ophr": "rotate", "ooph": "rendezvous", "ooph_probe": "random"}
+    if card == "hll" and sketch in how:
+        return fused_sketch(domains, k, family=family, how=how[sketch]).select("set_id", "card", "sig", "raw_sig")
+    if card == "hll" and sketch == "minhash" and k <= 64:
+        return minhash(domains, k, family, lgk=12).select("set_id", "card", "sig", F.col("sig").alias("raw_sig"))
     if sketch == "minhash":
         s = minhash(domains, k, family).withColumn("raw_sig", F.col("sig"))
     elif sketch == "bottomk":
         s = bottom_k(domains, k, family).withColumn("raw_sig", F.col("sig"))
     else:
-        s = one_permutation(domains, k, {"oph": "none", "ophr": "rotate", "ooph": "rendezvous", "ooph_probe": "random"}[sketch], family)
+        s = one_permutation(domains, k, how[sketch], family)
     return s.join(cardinality(domains, card), "set_id").select("set_id", "card", "sig", "raw_sig")
 
 

@@ -9,13 +9,14 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from overlapkit.functions.hashing import join_hash
 from overlapkit.operators.lsh import explode_bands
 from overlapkit.operators.sketches import merge_raw
 from overlapkit.plans.bands import Grid, make_grid
+from overlapkit.sources.io import read_index, write_index
 
 WORD = 60  # bits of a word of the match set; bands of 2 to 6 slices never cross its end
 
@@ -40,15 +41,27 @@ class SliceIndex:
         return sigs.select("set_id", "card", F.explode(cut).alias("x")).select("set_id", "card", "x.slice", "x.slice_hash").where("slice_hash is not null")
 
     def insert(self, sigs: DataFrame) -> SliceIndex:
-        """A new index that also has sigs. Needs no knowledge of sizes; order does not matter."""
+        """A new index that also has sigs, of sets that it does not have yet. Needs no knowledge of sizes; order does not matter."""
         new = self.slices_of(sigs)
         return SliceIndex(self.grid, self.family, new if self.rows is None else self.rows.unionByName(new))
 
-    def save(self, path: str, mode: str = "append") -> None:
-        from overlapkit.sources.io import write_index
+    def upsert(self, sigs: DataFrame) -> SliceIndex:
+        """A new index in which the sets of sigs are as in sigs, whether they were there before or not."""
+        if self.rows is None:
+            return self.insert(sigs)
+        kept = self.rows.join(sigs.select("set_id").distinct(), "set_id", "left_anti")
+        return SliceIndex(self.grid, self.family, kept.unionByName(self.slices_of(sigs)))
 
+    def save(self, path: str, mode: str = "append") -> None:
+        """Writes the rows, partitioned by groups of slices; `append` adds new sets, `overwrite` also compacts."""
         write_index(self.rows, path, mode)
 
+    @classmethod
+    def load(cls, spark: SparkSession, path: str, k: int = 64, step: float = 0.05, rows: str = "any", family: str = "native", deltas: tuple[float, ...] | None = None, least: float = 0.0) -> SliceIndex:
+        """A saved index of the same settings. Only slices that thresholds from `least` up use are read."""
+        grid = make_grid(k, step, rows, deltas)
+        return cls(grid, family, read_index(spark, path, (0, grid.n_slices_from(least))).drop("slice_group"))
+
     def matches(self, queries: DataFrame, unordered: bool = False) -> DataFrame:
         """(query, key, card_q, card_k, w0, w1, ..., n_match): slices in which pairs agree, as bits."""
         q = queries.select(F.col("set_id").alias("query"), F.col("card").alias("card_q"), "slice", "slice_hash")
@@ -137,5 +150,5 @@ def classes(sigs: DataFrame) -> tuple[DataFrame, DataFrame]:
     """
     keyed = sigs.withColumn("class_key", F.xxhash64("sig", "card"))
     reps = keyed.groupBy("class_key", "card", "sig").agg(F.min("set_id").alias("set_id"), F.count("*").alias("members"))
-    member = keyed.select("class_key", "card", "sig", F.col("set_id").alias("member")).join(reps, ["class_key", "card", "sig"]).select("member", F.col("set_id").alias("rep"))
+    member = keyed.select("class_key", "card", "sig", F.col("set_id").alias("member")).join(reps, ["class_key", "card", "sig"]).select("member", F.col("set_id").alias("rep"), "card")
     return reps.select("set_id", "card", "sig", "members"), member

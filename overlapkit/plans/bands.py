@@ -18,18 +18,24 @@ def collision_prob(s: Column, b: int, r: int) -> Column:
 
 @lru_cache(maxsize=4096)
 def choose_bands(k: int, delta: float, w_fp: float = 0.5, w_fn: float = 0.5, rows: str = "any") -> tuple[int, int]:
-    """(bands, rows) that minimise the weighted areas of false positives and negatives at delta."""
+    """rows: `any`, `divisors` of k, or `fours` (multiples of four, for slices four times as wide).
+
+    (bands, rows), bands x rows at most k, that minimise the weighted areas of false positives and negatives at delta.
+
+    Both are free: fewer bands than fit can cost less. Equal costs go to fewer rows, then to fewer bands.
+    """
     low, high = (np.arange(200) + 0.5) / 200 * delta, delta + (np.arange(200) + 0.5) / 200 * (1 - delta)
     best = (math.inf, (1, 1))
     for r in range(1, k + 1):
-        if rows == "divisors" and k % r:
+        if rows == "divisors" and k % r or rows == "fours" and r % 4:
             continue
-        for b in {k // r} if delta > 0 else {1}:
-            fp = (1 - (1 - low**r) ** b).mean() * delta
-            fn = ((1 - high**r) ** b).mean() * (1 - delta)
-            cost = w_fp * fp + w_fn * fn
-            if cost < best[0] - 1e-12:
-                best = (cost, (b, r))
+        b = np.arange(1, k // r + 1 if delta > 0 else 2)
+        fp = (1 - (1 - low**r) ** b[:, None]).mean(1) * delta
+        fn = ((1 - high**r) ** b[:, None]).mean(1) * (1 - delta)
+        cost = w_fp * fp + w_fn * fn
+        at = int(np.flatnonzero(cost <= cost.min() + 1e-12)[0])
+        if cost[at] < best[0] - 1e-12:
+            best = (float(cost[at]), (int(b[at]), r))
     return best[1]
 
 
@@ -54,6 +60,10 @@ class Grid:
         """Slices that some band uses."""
         return max(b * (r // self.g) for b, r in self.bands)
 
+    def n_slices_from(self, least: float) -> int:
+        """Slices that some band of a threshold from `least` up uses."""
+        return max(b * (r // self.g) for d, (b, r) in zip(self.deltas, self.bands) if d >= least - 1e-9)
+
     @property
     def stack_tables(self) -> int:
         """Hash tables of one index per threshold."""

@@ -10,14 +10,14 @@ from pyspark.sql import functions as F
 
 from overlapkit.functions.canon import canon
 from overlapkit.operators import sketches as K
-from overlapkit.sources.io import TABLES, catalog, load_table, load_tables, read_files, read_index, write_index
+from overlapkit.sources.io import TABLES, catalog, load_table, load_tables, read_files, read_index, shared_path, write_index
 from overlapkit.sqltext import H60, SCALARS, canon_sql
 from overlapkit.workloads import query
 
 
 def scratch(spark, name: str) -> str:
     """A folder of its own in the shared folder of the session."""
-    return f"{(spark.conf.get('spark.checkpoint.dir', None) or '/tmp/checkpoints').rstrip('/')}/{name}/{uuid.uuid4().hex}"
+    return f"{shared_path(spark)}/{name}/{uuid.uuid4().hex}"
 
 
 @query(" union all ".join(f"select '{c}' as column_name, count(*) as n_rows, count(*) - count({c}) as n_null, count(distinct {c}) as n_distinct, min(length({c}::varchar)) as shortest from customer" for c in ("c_custkey", "c_name", "c_nationkey", "c_mktsegment")))

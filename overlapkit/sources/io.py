@@ -16,6 +16,17 @@ def load_tables(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = TABLE
     return {n: load_table(spark, sf_dir, n) for n in names}
 
 
+def shared_path(spark: SparkSession) -> str:
+    """The folder that driver and executors share: spark.checkpoint.dir; in local mode one of the machine serves instead."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if folder:
+        return folder.rstrip("/")
+    master = spark.sparkContext.master
+    if not master.startswith("local") or master.startswith("local-cluster"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+    return "/tmp/checkpoints"
+
+
 def read_files(spark: SparkSession, path: str, kind: str = "csv", schema=None, **options) -> DataFrame:
     """CSV, JSON, ORC, text or Parquet files. CSV has a header; broken rows go to _corrupt_record where the schema has it."""
     reader = spark.read.format(kind)

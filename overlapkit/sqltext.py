@@ -25,6 +25,18 @@ SCALARS = {
 }
 
 
+def bands_of_sql(settings: list[tuple[int, float, str]]) -> str:
+    """best(k, step, rows_from, delta, b, r): the optimiser's search itself, over all bands and rows that fit."""
+    kinds = ", ".join(f"({k}, {s}::double, '{kind}')" for k, s, kind in settings)
+    return (
+        f"kind(k, step, rows_from) as (values {kinds}), delta as (select k, step, rows_from, round((i + 1) * step, 10) as delta from kind, (select unnest(range(0, 100)) as i) where i < round(1 / step)), "
+        "combo as (select k, rows_from, r, b from (select distinct k, rows_from from kind), (select unnest(range(1, 513)) as r), (select unnest(range(1, 513)) as b) where r * b <= k and (rows_from = 'any' or k % r = 0)), "
+        "cost as (select d.k, d.step, d.rows_from, d.delta, c.r, c.b, 0.5 * d.delta * avg(1 - pow(1 - pow((i + 0.5) / 200 * d.delta, c.r), c.b)) + 0.5 * (1 - d.delta) * avg(pow(1 - pow(d.delta + (i + 0.5) / 200 * (1 - d.delta), c.r), c.b)) as cost "
+        "from delta d join combo c on c.k = d.k and c.rows_from = d.rows_from, (select unnest(range(0, 200)) as i) group by 1, 2, 3, 4, 5, 6), "
+        "best as (select k, step, rows_from, delta, b, r from (select *, row_number() over (partition by k, step, rows_from, delta order by round(cost, 11), r, b) as n from cost) where n = 1)"
+    )
+
+
 def canon_sql(col: str, kind: str) -> str:
     if kind == "i":
         return f"cast({col} as varchar)"
@@ -109,12 +121,14 @@ def bands_sql(k: int, delta: float) -> str:
     return f"band as (select set_id, pos // {r} as band, string_agg(cast(val as varchar), ',' order by pos) as h from sig where pos < {b * r} group by 1, 2 having count(*) = {r}), cand as (select distinct x.set_id as query, y.set_id as key from band x join band y on x.band = y.band and x.h = y.h and x.set_id < y.set_id)"
 
 
-def slices_sql(k: int = 64, step: float = 0.05) -> str:
+def slices_sql(k: int = 64, step: float = 0.05, rows_from: str = "any") -> str:
     """hits(query, key, card_q, card_k, js_raw, agree): highest threshold with a band in the matches."""
-    g = make_grid(k, step)
-    rows = ", ".join(f"({d}, {j}, {j * r}, {(j + 1) * r})" for d, (b, r) in zip(g.deltas, g.bands) for j in range(b))
+    g = make_grid(k, step, rows_from)
+    w = g.g
+    rows = ", ".join(f"({d}, {j}, {j * r // w}, {(j + 1) * r // w})" for d, (b, r) in zip(g.deltas, g.bands) for j in range(b))
+    cut = "sig" if w == 1 else f"(select set_id, pos // {w} as pos, string_agg(cast(val as varchar), ',' order by pos) as val from sig group by 1, 2)"
     return (
-        f"grid(delta, band, lo, hi) as (values {rows}), same as (select x.set_id as query, y.set_id as key, x.pos from sig x join sig y on x.pos = y.pos and x.val = y.val and x.set_id < y.set_id where x.pos < {g.n_slices}), "
+        f"grid(delta, band, lo, hi) as (values {rows}), same as (select x.set_id as query, y.set_id as key, x.pos from {cut} x join {cut} y on x.pos = y.pos and x.val = y.val and x.set_id < y.set_id where x.pos < {g.n_slices}), "
         f"reached as (select query, key, max(delta) as js_raw from (select query, key, delta, band from same join grid on pos >= lo and pos < hi group by query, key, delta, band, lo, hi having count(*) = hi - lo) group by 1, 2), "
         f"hits as (select r.query, r.key, a.card as card_q, b.card as card_k, cast(r.js_raw as double) as js_raw, s.n / {float(g.n_slices)} as agree from reached r join (select query, key, count(*) as n from same group by 1, 2) s on r.query = s.query and r.key = s.key join cards a on a.set_id = r.query join cards b on b.set_id = r.key)"
     )

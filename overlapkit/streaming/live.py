@@ -16,6 +16,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from overlapkit.functions.hashing import base_hash
 from overlapkit.operators.related import related
+from overlapkit.operators.sketches import assemble, densify
 from overlapkit.operators.slice_index import SliceIndex
 
 
@@ -51,6 +52,40 @@ def read_versions(spark, path: str) -> DataFrame:
     return spark.read.parquet(path).groupBy("set_id", "bucket").agg(F.min("val").alias("val"))
 
 
+def _fused_minima(domains: DataFrame, k: int, family: str) -> DataFrame:
+    """(set_id, bucket, val, hll): minima and a cardinality state of each bucket, from one pass."""
+    h = domains.select("set_id", base_hash(F.col("value"), family).alias("h"))
+    return h.groupBy("set_id", F.pmod("h", F.lit(k)).cast("int").alias("bucket")).agg(F.min(F.expr(f"h div {k}")).alias("val"), F.hll_sketch_agg("h", 8).alias("hll"))
+
+
+def index_into(path: str, k: int = 64, step: float = 0.05, family: str = "native"):
+    """A foreachBatch function that keeps a slice index of a stream of (set_id, value).
+
+    A batch adds its minima as a version; the sets it touches are merged over all versions, densified
+    and cut again, and their slices are written under the same version. Replays write the same.
+    """
+
+    def write(batch: DataFrame, batch_id: int) -> None:
+        spark = batch.sparkSession
+        _fused_minima(batch, k, family).write.mode("overwrite").parquet(f"{path}/minima/version={batch_id}")
+        touched = batch.select("set_id").distinct()
+        known = spark.read.parquet(f"{path}/minima").where(F.col("version") <= batch_id).join(touched, "set_id", "left_semi")
+        merged = known.groupBy("set_id", "bucket").agg(F.min("val").alias("val"), F.hll_union_agg("hll").alias("hll"))
+        card = merged.groupBy("set_id").agg(F.sum(F.hll_sketch_estimate("hll")).alias("card"))
+        sigs = assemble(merged, k).select("set_id", densify("raw_sig", k).alias("sig")).join(card, "set_id")
+        SliceIndex.create(k, step, family=family).slices_of(sigs).write.mode("overwrite").parquet(f"{path}/slices/version={batch_id}")
+
+    return write
+
+
+def read_live_index(spark, path: str, k: int = 64, step: float = 0.05, family: str = "native") -> SliceIndex:
+    """The index that index_into() keeps: of each set the slices of its latest version."""
+    rows = spark.read.parquet(f"{path}/slices")
+    last = rows.groupBy("set_id").agg(F.max("version").alias("version"))
+    index = SliceIndex.create(k, step, family=family)
+    return SliceIndex(index.grid, family, rows.join(last, ["set_id", "version"], "left_semi").drop("version"))
+
+
 def ask(stream_sigs: DataFrame, index: SliceIndex, **options) -> DataFrame:
     """Incoming signatures (set_id, card, sig) against a stored index, inside foreachBatch."""
     return related(stream_sigs, index, **options)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -18,7 +19,7 @@ from overlapkit.operators.lsh import lsh_pairs
 from overlapkit.operators.slice_index import SliceIndex
 from overlapkit.plans.bands import choose_bands, make_grid
 from overlapkit.sources import domains as D
-from overlapkit.sources.io import TABLES, catalog, load_table, load_tables
+from overlapkit.sources.io import TABLES, catalog, load_table, load_tables, shared_path
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -251,7 +252,7 @@ def lsh_quality(spark, sf):
     return rounded(X.single_threshold(d, B.exact_pairs(d), WIDTH, LSH_LADDER, LSH_SKETCHES, "portable"), "f")
 
 
-@query("select * from (values " + ", ".join(f"({d}::double, {b}, {r})" for d, (b, r) in zip(make_grid(WIDTH, STEP).deltas, make_grid(WIDTH, STEP).bands)) + ") t(delta, b, r)")
+@query(f"with {S.bands_of_sql([(WIDTH, STEP, 'any')])} select delta, b::int as b, r::int as r from best")
 def band_grid(spark, sf):
     return make_grid(WIDTH, STEP).frame(spark)
 
@@ -291,9 +292,12 @@ def stack_query(spark, sf):
     return rounded(index.query(s, unordered=True), "js_raw")
 
 
-@query("select * from (values " + ", ".join(f"({k}, {s}::double, '{r}', {make_grid(k, s, r).g}, {make_grid(k, s, r).stack_tables}, {-(-k // make_grid(k, s, r).g)}, {make_grid(k, s, r).stack_tables / -(-k // make_grid(k, s, r).g)}::double)" for k, s, r in ((64, 0.05, "any"), (512, 0.05, "any"), (64, 0.05, "divisors"), (512, 0.05, "divisors"), (64, 0.1, "any"), (64, 0.2, "any"))) + ") t(k, step, rows_from, slice_width, stack_tables, slice_tables, ratio)")
+GRIDS = [(64, 0.05, "any"), (512, 0.05, "any"), (64, 0.05, "divisors"), (512, 0.05, "divisors"), (64, 0.1, "any"), (64, 0.2, "any"), (512, 0.2, "divisors")]
+
+
+@query(f"with {S.bands_of_sql(GRIDS)} select k::int as k, step, rows_from, g::int as slice_width, tables::int as stack_tables, ceil(k / g)::int as slice_tables, round(tables / ceil(k / g), 6) as ratio from (select k, step, rows_from, list_reduce(list(r), lambda x, y: gcd(x, y)) as g, sum(b) as tables from best group by 1, 2, 3)")
 def index_cost(spark, sf):
-    return Q.index_cost(spark, [(64, 0.05, "any"), (512, 0.05, "any"), (64, 0.05, "divisors"), (512, 0.05, "divisors"), (64, 0.1, "any"), (64, 0.2, "any")])
+    return rounded(Q.index_cost(spark, GRIDS), "ratio")
 
 
 @query(f"{SIGS}, n as (select count(*) as sets from cards) select 'slices' as index_kind, sets * {make_grid(WIDTH, STEP).n_slices} as n_rows, {make_grid(WIDTH, STEP).n_slices} as n_tables, sets as n_sets from n union all select 'stack', sets * {make_grid(WIDTH, STEP).stack_tables}, {make_grid(WIDTH, STEP).stack_tables}, sets from n")
@@ -453,6 +457,76 @@ def fk_discovery(spark, sf):
     return rounded(R.find_inclusions(t, rows, 0.9), "jc")
 
 
+NROWS = "nr as (" + " union all ".join(f"select '{t}.{c.split(':')[0]}' as set_id, count(*) as n_rows from {t}" for t, cols in S.SCALARS.items() for c in cols.split()) + ")"
+
+
+@query(f"{HITS}, {S.coupled_sql(js='agree')}, {NROWS} select fk, pk, round(jc, 6) as jc from (select query as fk, key as pk, jc_q as jc, card_k as card from coupled union all select key, query, jc_k, card_q from coupled) join nr on nr.set_id = pk where card >= 0.99 * n_rows and jc >= 0.9")
+def fk_estimated(spark, sf):
+    """Foreign keys by the method: estimated containment and cardinality, no exact overlap."""
+    tables = load_tables(spark, sf, TABLES)
+    rows = catalog(tables).select(F.concat_ws(".", "table_name", "column_name").alias("set_id"), "n_rows")
+    s, index = indexed(D.extract_domains(tables))
+    return rounded(R.find_inclusions(R.related_all(s, index, score="agree"), rows, 0.9), "jc")
+
+
+@query(ORACLES["related_columns"])
+def related_columns_by_class(spark, sf):
+    """The flagship with sets of equal signature and size joined once, then expanded: the same pairs."""
+    s = sigs(D.columns(spark, sf)).persist()
+    pairs, member = R.related_classes(s, SliceIndex.create(WIDTH, STEP, family="portable"))
+    return shown(R.expand_classes(pairs, member))
+
+
+_TWO = "members as (select * from doc union all select * from item)"
+PASSAGES = f"with {S.grams_sql('doc', 'documents', 'doc_id', 'd')}, {S.grams_sql('item', 'benchmark', 'item_id', 'b')}, {_TWO}, {S.CARDS}, {S.sketch_sql('ooph', WIDTH)}, {S.slices_sql(WIDTH, STEP)}"
+
+
+@query(f"{PASSAGES}, {S.coupled_sql()} select query, key, card_q, card_k, {SCORES} from coupled where query like 'b%' and key like 'd%'")
+def related_items_to_docs(spark, sf):
+    """An index of documents asked with other sets: the benchmark's items."""
+    docs, items = sigs(D.doc_grams(spark, sf)), sigs(D.bench_grams(spark, sf))
+    return shown(R.related(items, SliceIndex.create(WIDTH, STEP, family="portable").insert(docs)))
+
+
+@query(f"{PASSAGES}, {S.coupled_sql(js='agree')} select query, key, round(jc_q, 6) as jc_q from coupled where query like 'b%' and key like 'd%' and jc_q > 0.5")
+def bench_passages_estimated(spark, sf):
+    """Items that documents contain, by the estimated containment of the item's side."""
+    docs, items = sigs(D.doc_grams(spark, sf)), sigs(D.bench_grams(spark, sf))
+    out = R.related(items, SliceIndex.create(WIDTH, STEP, family="portable").insert(docs), jc_threshold=0.5, jc_side="query", score="agree")
+    return rounded(out.select("query", "key", "jc_q"), "jc_q")
+
+
+def _wide(step: float) -> str:
+    return f"with {DAYS}, {S.CARDS}, {S.sketch_sql('ooph', WIDTH)}, {S.slices_sql(WIDTH, step, 'fours')}"
+
+
+@query(f"{_wide(STEP)} select query, key, card_q, card_k, round(js_raw, 6) as js_raw, round(agree, 6) as agree from hits")
+def slice_query_wide(spark, sf):
+    """Slices of four places: rows are held to multiples of four, and a set has a quarter of the slice rows."""
+    s = sigs(D.users_by_day(spark, sf)).persist()
+    index = SliceIndex.create(WIDTH, STEP, rows="fours", family="portable").insert(s)
+    return rounded(index.query(s, unordered=True).select("query", "key", "card_q", "card_k", "js_raw", "agree"), "js_raw", "agree")
+
+
+def saved_index(spark, sf) -> tuple[DataFrame, SliceIndex]:
+    """Signatures of the nested chain, and its index: half of it written first with wrong sets, then put right, appended to, and loaded."""
+    s = sigs(D.parts_nested(spark, sf)).persist()
+    path = f"{shared_path(spark)}/index/{uuid.uuid4().hex}"
+    early, late = s.where("cast(set_id as int) <= 25"), s.where("cast(set_id as int) > 25")
+    stale = early.withColumn("sig", F.reverse("sig")).withColumn("card", F.col("card") + 1)
+    index = SliceIndex.create(WIDTH, STEP, family="portable")
+    index.insert(stale).upsert(early).save(path, "overwrite")
+    index.insert(late).save(path, "append")
+    return s, SliceIndex.load(spark, path, WIDTH, STEP, family="portable")
+
+
+@query(f"with {NESTED}, {S.CARDS}, {S.sketch_sql('ooph', WIDTH)}, {S.slices_sql(WIDTH, STEP)} select query, key, card_q, card_k, round(js_raw, 6) as js_raw from hits")
+def slice_saved(spark, sf):
+    """A stored index after an upsert and an append: as one built at once."""
+    s, index = saved_index(spark, sf)
+    return rounded(index.query(s, unordered=True).select("query", "key", "card_q", "card_k", "js_raw"), "js_raw")
+
+
 @query(f"{COUPLED} select table_a, table_b, count(*) as n_pairs, round(max(js), 6) as max_js, round(avg(js), 6) as avg_js from (select least(split_part(query, '.', 1), split_part(key, '.', 1)) as table_a, greatest(split_part(query, '.', 1), split_part(key, '.', 1)) as table_b, js from coupled) where table_a <> table_b group by 1, 2")
 def table_affinity(spark, sf):
     s, index = indexed(D.columns(spark, sf))
@@ -583,7 +657,7 @@ def quality_js_minhash_uncorrected(spark, sf):
     return _q(Q.quality(*_measured(spark, sf, "minhash"), LADDER, score="js_raw"))
 
 
-@query(f"{COUPLED_TRUTH} select delta, n_impactful, n_true, round(case when n_true > 0 then n_impactful / n_true end, 6) as ratio from (select delta, count(*) filter (where js_raw > delta and js <= delta and coalesce(t, 0) <= delta) as n_impactful, count(*) filter (where coalesce(t, 0) > delta) as n_true from (select c.js_raw, c.js, t.js as t from coupled c full join truth t on c.query = t.a and c.key = t.b), (values {', '.join(f'({x}::double)' for x in LADDER)}) v(delta) group by delta)")
+@query(f"{COUPLED_TRUTH} select delta, n_corrected, n_impactful, n_true, round(case when n_true > 0 then n_impactful / n_true end, 6) as ratio from (select delta, count(*) filter (where js < js_raw) as n_corrected, count(*) filter (where js_raw > delta and js <= delta and coalesce(t, 0) <= delta) as n_impactful, count(*) filter (where coalesce(t, 0) > delta) as n_true from (select c.js_raw, c.js, t.js as t from coupled c full join truth t on c.query = t.a and c.key = t.b), (values {', '.join(f'({x}::double)' for x in LADDER)}) v(delta) group by delta)")
 def impactful_corrections(spark, sf):
     return rounded(Q.impactful(*_measured(spark, sf), LADDER), "ratio")
 
@@ -604,16 +678,29 @@ def _sens(step: float) -> str:
     return f"select {step}::double as step, x.* from ({q}) x"
 
 
-@query(" union all ".join(f"select * from (with {DAYS}, {S.EXACT}, {S.sketch_sql('ooph', WIDTH)}, {S.slices_sql(WIDTH, st)}, {S.coupled_sql()} {_sens(st)})" for st in (0.05, 0.1, 0.2, 0.25)))
-def sensitivity_step(spark, sf):
-    """Quality for coarser threshold steps, which need fewer slices or as many."""
-    d = D.users_by_day(spark, sf)
-    truth, s, out = B.exact_pairs(d), sigs(d).persist(), None
-    for step in (0.05, 0.1, 0.2, 0.25):
-        pred = R.related_all(s, SliceIndex.create(WIDTH, step, family="portable").insert(s))
-        one = _q(Q.quality(pred, truth, LADDER)).select(F.lit(step).alias("step"), "*")
-        out = one if out is None else out.unionByName(one)
-    return out
+STEPS = (0.05, 0.1, 0.15, 0.2, 0.25)
+
+
+def _steps(collection: str, title: str):
+    sql = " union all ".join(f"select * from (with {MEMBERS[collection]}, {S.EXACT}, {S.sketch_sql('ooph', WIDTH)}, {S.slices_sql(WIDTH, st)}, {S.coupled_sql()} {_sens(st)})" for st in STEPS)
+
+    def run(spark, sf):
+        d = D.COLLECTIONS[collection](spark, sf)
+        truth, s, out = B.exact_pairs(d).persist(), sigs(d).persist(), None
+        for step in STEPS:
+            pred = R.related_all(s, SliceIndex.create(WIDTH, step, family="portable").insert(s))
+            one = _q(Q.quality(pred, truth, LADDER)).select(F.lit(step).alias("step"), "*")
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    run.__name__ = title
+    run.__doc__ = f"Quality on {collection} for coarser threshold steps, which need fewer slices or as many."
+    return query(sql)(run)
+
+
+MEMBERS = {"columns": COLS, "users_by_day": DAYS, "docs": S.grams_sql("members", "documents", "doc_id", "d"), "parts_nested": NESTED, "props_by_user": S.grouped_sql("cast(user_id as varchar)", "props", "events", "user_id is not null and trim(props) <> ''").replace("cast(props as varchar)", "trim(props)")}
+for _c, _t in (("users_by_day", "sensitivity_step"), ("columns", "sensitivity_step_columns"), ("docs", "sensitivity_step_docs")):
+    _steps(_c, _t)
 
 
 @query("select true as small_change")
@@ -657,77 +744,158 @@ def measure_rows(workload: str, collection: str, sketch: str, k: int, step: floa
     return q.select(F.lit(workload).alias("workload"), F.lit(collection).alias("collection"), F.lit(sketch).alias("sketch"), F.lit(k).alias("k"), F.lit(step).alias("step"), "delta", F.explode(cols).alias("x")).select("workload", "collection", "sketch", "k", "step", "delta", "x.metric", "x.value")
 
 
-def similarity_arms(spark, sf, collections=("columns", "users_by_day"), sketches=("minhash", "ooph"), k=WIDTH, step=STEP, family="native", ladder=None) -> DataFrame:
+CORPORA = ("columns", "docs", "users_by_day")
+INSIDE = ("columns", "parts_nested", "props_by_user")
+MEASURES = "unnest(['precision', 'recall', 'f']) as metric, round(unnest([precision, recall, f]), 6) as value"
+
+
+def similarity_arms(spark, sf, collections=CORPORA, sketches=("minhash", "ooph"), k=WIDTH, step=STEP, family="native", ladder=None) -> DataFrame:
     """Similarity with and without correction for each sketch and collection."""
     out = None
     for c in collections:
         d = D.COLLECTIONS[c](spark, sf)
-        truth = B.exact_pairs(d)
+        truth = B.exact_pairs(d).persist()
         for sk in sketches:
-            s = K.sketch_all(d, k, sk, family)
-            pairs = R.related_all(s, SliceIndex.create(k, step, family=family).insert(s))
+            s = K.sketch_all(d, k, sk, family).persist()
+            pairs = R.related_all(s, SliceIndex.create(k, step, family=family).insert(s)).persist()
             for arm, score in (("", "js_raw"), ("+bound", "js")):
                 one = measure_rows("similarity", c, sk + arm, k, step, Q.quality(pairs, truth, ladder or LADDER, score=score))
                 out = one if out is None else out.unionByName(one)
-    return out
+    return rounded(out, "value")
+
+
+def _arm_sql(workload: str, collection: str, sketch: str, arms: dict[str, str], k: int = WIDTH) -> str:
+    """Measure rows of one sketch of a collection; arms: name -> SQL of (pred, true_)."""
+    every = " union all ".join(f"select '{workload}' as workload, '{collection}' as collection, '{sketch}{arm}' as sketch, {k} as k, {STEP}::double as step, delta, {MEASURES} from ({S.quality_sql(both, LADDER)})" for arm, both in arms.items())
+    return f"select * from (with {MEMBERS[collection]}, {S.EXACT}, {S.sketch_sql(sketch, k)}, {S.slices_sql(k, STEP)}, {S.coupled_sql()}, directed as (select query as a, key as b, jc_q as jc from coupled union all select key, query, jc_k from coupled), inside as (select a, b, jc_a as jc from truth union all select b, a, jc_b from truth) {every})"
+
+
+_JC = "select p.jc as pred, t.jc as true_ from directed p full join inside t on p.a = t.a and p.b = t.b"
 
 
-def containment_arms(spark, sf, collections=("columns", "parts_nested"), k=WIDTH, step=STEP, family="native", ladder=None) -> DataFrame:
-    """Containment of the coupled estimator against size-partitioned LSH (verified candidates not needed)."""
+def containment_arms(spark, sf, collections=INSIDE, k=WIDTH, step=STEP, family="native", ladder=None) -> DataFrame:
+    """Containment of the coupled estimator."""
     out = None
     for c in collections:
         d = D.COLLECTIONS[c](spark, sf)
-        truth = B.exact_pairs(d)
+        truth = B.exact_pairs(d).persist()
         for sk in ("minhash", "ooph"):
-            s = K.sketch_all(d, k, sk, family)
+            s = K.sketch_all(d, k, sk, family).persist()
             pairs = R.related_all(s, SliceIndex.create(k, step, family=family).insert(s))
             one = measure_rows("containment", c, sk + "+bound", k, step, Q.quality(pairs, truth, ladder or LADDER, on="jc"))
             out = one if out is None else out.unionByName(one)
-        s = K.sketch_all(d, k, "minhash", family)
+    return rounded(out, "value")
+
+
+def counted(found: DataFrame, true: DataFrame, t: float) -> DataFrame:
+    """Measures of a set of ordered pairs (a, b) against those whose containment is over t."""
+    both = found.select("a", "b", F.lit(True).alias("p")).join(true.where(F.col("true") > t).select("a", "b", F.lit(True).alias("t")), ["a", "b"], "full_outer")
+    n = both.agg(F.count_if(F.col("p") & F.col("t")).alias("tp"), F.count_if(F.col("t").isNull()).alias("fp"), F.count_if(F.col("p").isNull()).alias("fn"))
+    return Q._prf(n.withColumn("delta", F.lit(float(t))), ["delta"])
+
+
+def containment_baseline(spark, sf, collections=INSIDE, k=WIDTH, family="native", ladder=None, sketch="ooph") -> DataFrame:
+    """Containment by size-partitioned LSH, one query for each threshold."""
+    out = None
+    for c in collections:
+        d = D.COLLECTIONS[c](spark, sf)
+        truth = B.exact_pairs(d)
+        true = truth.select("a", "b", F.col("jc_a").alias("true")).union(truth.select("b", "a", "jc_b")).persist()
+        s = K.sketch_all(d, k, sketch, family).persist()
         index = B.SizePartLSH.create(s, k, 8, family)
-        true = truth.select("a", "b", F.col("jc_a").alias("true")).union(truth.select("b", "a", "jc_b"))
         for t in ladder or LADDER:
-            found = index.query(s, t).select(F.col("query").alias("a"), F.col("key").alias("b"), F.lit(1.0).alias("pred"))
-            q = Q._prf(found.join(true, ["a", "b"], "full_outer").agg(F.count_if((F.col("pred") == 1) & (F.col("true") > t)).alias("tp"), F.count_if((F.col("pred") == 1) & ~F.coalesce(F.col("true") > t, F.lit(False))).alias("fp"), F.count_if(F.col("pred").isNull() & (F.col("true") > t)).alias("fn")).withColumn("delta", F.lit(t)), ["delta"])
-            out = out.unionByName(measure_rows("containment", c, "size_partitioned", k, step, q))
-    return out
+            q = counted(index.query(s, t).toDF("a", "b"), true, t)
+            one = measure_rows("containment", c, "size_partitioned", k, STEP, q)
+            out = one if out is None else out.unionByName(one)
+    return rounded(out, "value")
+
+
+def _baseline_sql(collection: str, t: float) -> str:
+    n = f"select {t}::double as delta, count(*) filter (where p and t) as tp, count(*) filter (where t is null) as fp, count(*) filter (where p is null) as fn from (select f.p, i.t from (select query as a, key as b, true as p from found) f full join (select a, b, true as t from inside where jc > {t}) i on f.a = i.a and f.b = i.b)"
+    measures = "delta, case when tp + fp > 0 then tp / (tp + fp) when tp + fn = 0 then 1 end as precision, case when tp + fn > 0 then tp / (tp + fn) end as recall, case when 2 * tp + fp + fn > 0 then 2 * tp / (2 * tp + fp + fn) else 1 end as f"
+    return f"select 'containment' as workload, '{collection}' as collection, 'size_partitioned' as sketch, {WIDTH} as k, {STEP}::double as step, delta, {MEASURES} from (select {measures} from (with {MEMBERS[collection]}, {S.EXACT}, inside as (select a, b, jc_a as jc from truth union all select b, a, jc_b from truth), found as ({_sizepart_sql(t, MEMBERS[collection])}) {n}))"
+
+
+SHARES = (0.0, 0.2, 0.4, 0.6, 0.8, 1.0)
 
 
-def late_inserts(spark, sf, shares=(0.0, 0.5, 1.0), jc=0.7, k=WIDTH, family="native") -> DataFrame:
-    """(share, index, f): size-partitioned LSH loses quality with the share of sets inserted late; slices do not."""
+def late_inserts(spark, sf, shares=SHARES, jc=0.7, k=WIDTH, family="native", sketch="ooph") -> DataFrame:
+    """(share, index, f): size-partitioned LSH loses quality with the share of sets inserted late; slices do not.
+
+    Sets come in the order of their names, which in the nested chain is that of their sizes. The first
+    three of the chain are always there, as parts need some sets to be cut by.
+    """
     d = D.parts_nested(spark, sf)
     truth = B.exact_pairs(d)
-    s = K.sketch_all(d, k, "minhash", family)
-    ranked = s.withColumn("place", F.percent_rank().over(B.W.orderBy("card", "set_id")))
-    true = truth.select("a", "b", F.col("jc_a").alias("true")).union(truth.select("b", "a", "jc_b")).where(F.col("true") > jc)
+    s = K.sketch_all(d, k, sketch, family).persist()
+    true = truth.select("a", "b", F.col("jc_a").alias("true")).union(truth.select("b", "a", "jc_b")).persist()
     out = None
     for share in shares:
-        cut = max(0.06, 1 - share)
-        early, late = ranked.where(F.col("place") <= cut).drop("place"), ranked.where(F.col("place") > cut).drop("place")
-        found = B.SizePartLSH.create(early, k, 8, family).insert(late).query(s, jc).select(F.col("query").alias("a"), F.col("key").alias("b"))
-        index = SliceIndex.create(k, STEP, family=family).insert(early.select("set_id", "card", "sig")).insert(late.select("set_id", "card", "sig"))
+        cut = max(3, round(50 * (1 - share)))
+        early, late = s.where(F.col("set_id").cast("int") <= cut), s.where(F.col("set_id").cast("int") > cut)
+        found = B.SizePartLSH.create(early, k, 8, family).insert(late).query(s, jc).toDF("a", "b")
+        index = SliceIndex.create(k, STEP, family=family).insert(early).insert(late)
         mine = R.related_all(s, index)
         mine = mine.where(F.col("jc_q") > jc).select(F.col("query").alias("a"), F.col("key").alias("b")).union(mine.where(F.col("jc_k") > jc).select("key", "query"))
         for name, x in (("size_partitioned", found), ("slices", mine)):
-            c = x.withColumn("p", F.lit(1)).join(true, ["a", "b"], "full_outer").agg(F.count_if(F.col("p").isNotNull() & F.col("true").isNotNull()).alias("tp"), F.count_if(F.col("true").isNull()).alias("fp"), F.count_if(F.col("p").isNull()).alias("fn"))
-            one = Q._prf(c, []).select(F.lit(float(share)).alias("share"), F.lit(name).alias("index"), "f")
+            one = counted(x, true, jc).select(F.lit(float(share)).alias("share"), F.lit(name).alias("index"), F.round("f", 6).alias("f"))
             out = one if out is None else out.unionByName(one)
     return out
 
 
-@query()
+def _late_sql(share: float, jc: float = 0.7) -> str:
+    cut = max(3, round(50 * (1 - share)))
+    slices = f"select query, key from directed where jc > {jc}"
+    parts = _sizepart_sql(jc, NESTED, f"cast(set_id as int) > {cut}")
+    base = f"with {NESTED}, {S.EXACT}, {S.sketch_sql('ooph', WIDTH)}, {S.slices_sql(WIDTH, STEP)}, {S.coupled_sql()}, directed as (select query, key, jc_q as jc from coupled union all select key, query, jc_k from coupled), inside as (select a, b, jc_a as jc from truth union all select b, a, jc_b from truth)"
+    f = lambda name, found: f"select {share}::double as share, '{name}' as index, round(case when 2 * tp + fp + fn > 0 then 2 * tp / (2 * tp + fp + fn) else 1 end, 6) as f from (select count(*) filter (where p and t) as tp, count(*) filter (where t is null) as fp, count(*) filter (where p is null) as fn from (select f.p, i.t from (select query as a, key as b, true as p from ({found})) f full join (select a, b, true as t from inside where jc > {jc}) i on f.a = i.a and f.b = i.b))"
+    return f"select * from ({base} {f('size_partitioned', parts)} union all {f('slices', slices)})"
+
+
+@query(" union all ".join(_arm_sql("similarity", c, sk, {"": _both_sql("js_raw"), "+bound": _both_sql()}) for c in CORPORA for sk in ("minhash", "ooph")))
 def workload_similarity(spark, sf):
-    return similarity_arms(spark, sf, collections=("users_by_day",), ladder=[0.3, 0.5, 0.7])
+    return similarity_arms(spark, sf, family="portable")
 
 
-@query()
+@query(" union all ".join(_arm_sql("similarity", "users_by_day", sk, {"": _both_sql("js_raw"), "+bound": _both_sql()}, k) for k in (128, 256, 512) for sk in ("minhash", "ooph")))
+def workload_similarity_widths(spark, sf):
+    """The same on one collection with wider signatures."""
+    out = None
+    for k in (128, 256, 512):
+        one = similarity_arms(spark, sf, ("users_by_day",), k=k, family="portable")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query(" union all ".join(_arm_sql("containment", c, sk, {"+bound": _JC}) for c in INSIDE for sk in ("minhash", "ooph")))
 def workload_containment(spark, sf):
-    return containment_arms(spark, sf, collections=("parts_nested",), ladder=[0.5, 0.9])
+    return containment_arms(spark, sf, family="portable")
 
 
-@query()
+@query(" union all ".join(_baseline_sql(c, t) for c in INSIDE for t in LADDER))
+def workload_containment_baseline(spark, sf):
+    return containment_baseline(spark, sf, family="portable")
+
+
+@query(" union all ".join(_late_sql(x) for x in SHARES))
 def workload_late_inserts(spark, sf):
-    return late_inserts(spark, sf, shares=(0.0, 0.8))
+    return late_inserts(spark, sf, family="portable")
+
+
+@query()
+def workload_cardinality(spark, sf):
+    """(collection, cardinality errors, F differences) with exact and with HLL cardinalities, on every collection."""
+    out = None
+    for c in (*CORPORA, "parts_nested", "props_by_user"):
+        d = D.COLLECTIONS[c](spark, sf)
+        s, truth = sigs(d).persist(), B.exact_pairs(d).persist()
+        est = K.fused_sketch(d, WIDTH, family="portable").select("set_id", F.col("card").alias("est"))
+        both = s.join(est, "set_id").persist()
+        error = both.agg(F.avg(F.abs(F.col("est") / F.col("card") - 1)).alias("card_error_mean"), F.max(F.abs(F.col("est") / F.col("card") - 1)).alias("card_error_max"))
+        f = [Q.quality(R.related_all(x, SliceIndex.create(WIDTH, STEP, family="portable").insert(x)), truth, LADDER) for x in (s, both.drop("card").withColumnRenamed("est", "card"))]
+        one = Q.cardinality_impact(*f).crossJoin(error).select(F.lit(c).alias("collection"), "*")  # one row each
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def _timed(name):

@@ -3,6 +3,7 @@
 import itertools
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -181,8 +182,6 @@ def test_sign_projections_estimate_cosine_and_take_64_bits(spark):
     import numpy as np
     from pyspark.sql import functions as F
 
-    from overlapkit.operators import sketches as K
-
     x = np.random.default_rng(1).standard_normal((3, 16))
     x[1] = x[0] + 0.2 * x[2]
     df = spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)] + [(3, None), (4, [1.0])], "vec_id long, embedding array<double>")
@@ -207,3 +206,70 @@ def test_best_threshold_equals_trying_every_band(spark):
         got = {r.i: r.d for r in df.select("i", index.best_delta().alias("d")).collect()}
         for i, x in enumerate(sets):
             assert got[i] == next((d for d, masks in index.grid.masks() if any(x & m == m for m in masks)), None)
+
+
+def test_optimiser_searches_bands_and_rows():
+    def cost(delta, b, r, n=4000):
+        low, high = (np.arange(n) + 0.5) / n * delta, delta + (np.arange(n) + 0.5) / n * (1 - delta)
+        return 0.5 * delta * (1 - (1 - low**r) ** b).mean() + 0.5 * (1 - delta) * ((1 - high**r) ** b).mean()
+
+    for delta in (0.05, 0.2, 0.5, 0.85):
+        b, r = choose_bands(64, delta)
+        every = {(y, x): cost(delta, y, x) for x in range(1, 65) for y in range(1, 64 // x + 1)}
+        assert b * r <= 64 and cost(delta, b, r) <= min(every.values()) + 1e-5
+    assert choose_bands(64, 0.05) == (32, 1)
+
+
+def test_one_pass_sketches_scan_and_aggregate_values_once(spark, tmp_path):
+    d = spark.range(20_000).selectExpr("concat('s', id % 5) as set_id", "cast(id as string) as value")
+    d.write.parquet(str(tmp_path / "d"))
+    d = spark.read.parquet(str(tmp_path / "d"))
+
+    for sketch in ("ooph", "ophr", "minhash"):
+        s = K.sketch_all(d, 64, sketch, card="hll")
+        plan = s._jdf.queryExecution().optimizedPlan().toString()
+        assert plan.count("Relation") == 1 and "count(distinct" not in plan
+        exact = K.sketch_all(d, 64, sketch)
+        assert {r.set_id: r.sig for r in s.collect()} == {r.set_id: r.sig for r in exact.collect()}
+        assert all(abs(r.card - 4000) < 400 for r in s.collect())
+
+
+def test_equal_tiny_sets_are_joined_once(spark):
+    n = 10_000
+    d = spark.range(n).selectExpr("concat('t', id) as set_id", "explode(array('yes', 'no')) as value")
+    d = d.union(spark.range(3).selectExpr("concat('u', id) as set_id", "explode(array('yes', 'no', concat('x', id))) as value"))
+    pairs, member = R.pipeline(d, k=16)
+    assert member.count() == n + 3 and member.select("rep").distinct().count() == 4
+    assert pairs.count() <= 6
+    few = d.where("set_id in ('t1', 't2', 't3', 'u0', 'u1')")
+    sigs = K.sketch_all(few, 16, card="exact").persist()
+    empty = SliceIndex.create(16)
+    pairs, member = R.related_classes(sigs, empty)
+    columns = ["query", "key", "card_q", "card_k", "js_raw", "js", "jc_q", "jc_k", "corrected"]
+    rows = lambda df: sorted(tuple(r) for r in df.select(*columns).collect())
+    assert rows(R.expand_classes(pairs, member)) == rows(R.related_all(sigs, empty.insert(sigs)))
+
+
+def test_upsert_save_and_load(spark, tmp_path):
+    d = spark.range(4000).selectExpr("concat('s', id % 8) as set_id", "cast(id div 16 as string) as value")
+    sigs = K.sketch_all(d, 64).persist()
+    changed = sigs.where("set_id < 's4'").withColumn("sig", F.reverse("sig")).withColumn("card", F.lit(7).cast("long"))
+    index = SliceIndex.create(64).insert(changed).upsert(sigs)
+    key = lambda df: sorted(map(tuple, df.select("set_id", "card", "slice", "slice_hash").collect()))
+    whole = SliceIndex.create(64).insert(sigs)
+    assert key(index.rows) == key(whole.rows)
+    index.save(str(tmp_path / "ix"), "overwrite")
+    assert key(SliceIndex.load(spark, str(tmp_path / "ix")).rows) == key(whole.rows)
+    part = SliceIndex.load(spark, str(tmp_path / "ix"), 64, 0.25, least=0.9)
+    assert part.rows.select(F.max("slice")).first()[0] < part.grid.n_slices_from(0.9)
+    assert "PartitionFilters: [isnotnull(slice_group" in part.rows._jdf.queryExecution().executedPlan().toString()
+    asked = part.query(sigs, least=0.9, unordered=True).where("js_lo >= 0.9").count()
+    assert asked == SliceIndex.create(64, 0.25).insert(sigs).query(sigs, least=0.9, unordered=True).where("js_lo >= 0.9").count()
+
+
+def test_exact_pairs_of_two_collections(spark):
+    a = {"a1": set("abcd"), "a2": set("xy"), "a3": set("q")}
+    b = {"b1": set("abce"), "b2": set("xyz"), "b3": set("mno")}
+    df = lambda c: spark.createDataFrame([(s, v) for s, x in c.items() for v in sorted(x) * 2], "set_id string, value string")
+    got = {(r.a, r.b): (r.card_a, r.card_b, r.inter) for r in B.exact_pairs(df(a), df(b)).collect()}
+    assert got == {(x, y): (len(a[x]), len(b[y]), len(a[x] & b[y])) for x in a for y in b if a[x] & b[y]}
