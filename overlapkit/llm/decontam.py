@@ -247,8 +247,8 @@ def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 10, id_col
             for d, k in set(zip(shard.doc_of(place).tolist(), which.tolist())):
                 items[d].update(piece.items[k])
             place = np.unique(place)
-            length = begin[shard.doc_of(place) + 1] - 1 - place
-            words, where = longest_of(piece.order, piece.seq, shard.seq, place, np.minimum(length, piece.longest))
+            ends = np.flatnonzero(shard.seq == 0)  # a word that no item has, or the end of a document
+            words, _ = longest_of(piece.order, piece.seq, shard.seq, place, ends[np.searchsorted(ends, place)] - place)
             owner = shard.doc_of(place)
             rank = np.lexsort((place, -words, owner))
             for j in rank[np.concatenate(([True], owner[rank][1:] != owner[rank][:-1]))].tolist() if len(rank) else ():  # the best of each document

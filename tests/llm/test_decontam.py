@@ -59,7 +59,7 @@ def some(rng):
     vocab = ["".join(rng.choice("abc") for _ in range(2)) for _ in range(4)]
     text = lambda n: " ".join(rng.choice(vocab) for _ in range(n))
     items = [(i, text(n)) for i, n in enumerate([25, 12, 10, 3, 40])] + [(6, "Zq9 Été"), (7, ""), (8, None)]
-    docs = [text(rng.randint(0, 40)) for _ in range(25)] + [items[0][1].upper() + "! x " + items[4][1], None, "", "zq9, Été", items[4][1][9:] + " ?? " + items[1][1]]
+    docs = [text(rng.randint(0, 40)) for _ in range(25)] + [items[0][1].upper() + "! x " + items[4][1], None, "", "zq9, Été", items[4][1][9:] + " ?? " + items[1][1], items[0][1] + " stranger strange", items[1][1] + " stranger " + items[1][1]]
     return docs, items
 
 
