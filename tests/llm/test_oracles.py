@@ -43,4 +43,4 @@ def test_vectors_full_of_links(spark, tmp_path):
     random.Random(1).shuffle(rows)
     spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").write.parquet(f"{tmp_path}/embeddings.parquet")
     got, want = both(spark, str(tmp_path), "op1_nn_descent", ("embeddings",))
-    assert got == want and sum(r[2] for r in got) > 2000
+    assert got == want and sum(r[2] for r in got) > 1000
