@@ -31,6 +31,7 @@ from overlapkit.llm.common import materialise, utf8_list, whole_groups
 
 SEGMENT = 1 << 20  # bytes whose places fit beside a hash in one number
 LAST = 2**63 - 1
+ALONE, FIRST, FURTHER = 0, 1, 2  # roles of a sampled place among those of its gram in a batch
 
 
 def gram_hashes(x: np.ndarray, gram: int) -> np.ndarray:
@@ -111,11 +112,11 @@ def _segments(texts: list[bytes | None]) -> Iterator[list[int]]:
 
 
 def anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
-    """(h, uid, place, known, deal): sampled places; place packs the offset and how far left its windows start.
+    """(h, uid, place, role): sampled places; place packs the offset and how far left its windows start.
 
-    known: the gram occurs more than once in the batch already. deal is the key to bring equal grams
-    together by: of a batch only the first place of a gram asks whether it occurs elsewhere, the
-    others are known and go anywhere, so a very common gram fills no task.
+    role: ALONE in its batch with its gram, the FIRST of several, or a FURTHER one. Of a batch only the first
+    place of a gram asks whether it occurs elsewhere; further ones are known to repeat and go
+    anywhere, so a very common gram fills no task.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -140,11 +141,10 @@ def anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
                 _, first, which, n = np.unique(h, return_index=True, return_inverse=True, return_counts=True)
                 asks = np.zeros(len(h), bool)
                 asks[first] = True
-                # the others are dealt by their row, mixed so that they spread evenly
-                anywhere = (uid * np.int64(0x2545F4914F6CDD1D) + place) ^ h
-                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(uid), pa.array(place), pa.array(n[which] > 1), pa.array(np.where(asks, h, anywhere))], ["h", "uid", "place", "known", "deal"])
+                role = np.where(asks, np.where(n[which] > 1, FIRST, ALONE), FURTHER).astype(np.int8)
+                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(uid), pa.array(place), pa.array(role)], ["h", "uid", "place", "role"])
 
-    return docs.select("uid", "text").mapInArrow(run, "h long, uid long, place long, known boolean, deal long")
+    return docs.select("uid", "text").mapInArrow(run, "h long, uid long, place long, role tinyint")
 
 
 def repeated(found: DataFrame) -> DataFrame:
@@ -157,7 +157,7 @@ def repeated(found: DataFrame) -> DataFrame:
             if not b.num_rows:
                 continue
             h = b.column(0).to_numpy()
-            known = b.column(3).to_numpy(zero_copy_only=False)
+            known = b.column(3).to_numpy() != ALONE
             b = b.select(["h", "uid", "place"])
             if held is not None:
                 same = held.column(0)[0].as_py() == h[0]
@@ -176,8 +176,9 @@ def repeated(found: DataFrame) -> DataFrame:
         if held is not None and tied:
             yield held
 
-    # rows that ask are sorted by their gram; known rows that fall among them are repeated as well
-    return found.repartition("deal").sortWithinPartitions("h").select("h", "uid", "place", "known").mapInArrow(run, "h long, uid long, place long")
+    # rows that ask come together by their gram; further rows that fall among them are repeated as well
+    deal = F.when(F.col("role") == FURTHER, F.xxhash64("uid", "place")).otherwise(F.col("h"))
+    return found.repartition(deal).sortWithinPartitions("h").mapInArrow(run, "h long, uid long, place long")
 
 
 REGION = "k long, h long, uid long, place long, region binary"
