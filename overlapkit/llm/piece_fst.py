@@ -19,6 +19,7 @@ these marks and at characters of byte fallback; paths of words seen before are r
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import math
 import re
@@ -124,10 +125,25 @@ def compose(first: Transducer, second: Transducer) -> Transducer:
     return out
 
 
+class _Paths(dict):
+    """Shortest paths of words; those not seen yet are found when asked for."""
+
+    def __init__(self, machine: PieceTransducer):
+        self.machine = machine
+
+    def __missing__(self, word: str) -> tuple[int, ...]:
+        found = self.machine.shortest_path(word)
+        if len(word) <= 64:
+            if len(self) >= self.machine.memory_words:
+                self.clear()
+            self[word] = found
+        return found
+
+
 class PieceTransducer:
     """Compiled machines of one model; encode() and decode() are their shortest paths and outputs."""
 
-    def __init__(self, model: PieceModel, memory_words: int = 400_000, memory_pairs: int = 1_000_000):
+    def __init__(self, model: PieceModel, memory_words: int = 800_000, memory_pairs: int = 1_000_000):
         if model.charsmap:
             raise NotImplementedError("only models without a character map in their normaliser are compiled")
         self.model, self.memory_words, self.memory_pairs = model, memory_words, memory_pairs
@@ -141,6 +157,7 @@ class PieceTransducer:
             if k == BYTE:
                 self.bytes[int(p[3:5], 16)] = i
             self.out.append(bytes([int(p[3:5], 16)]) if k == BYTE else p.replace(SPACE, " ").encode() if k in (NORMAL, USER) else " ⁇ ".encode() if k == UNKNOWN else b"")
+        self.outputs = [*self.out, b"\xef\xbf\xbd"]  # the last for ids that are none
         self.fallback = min(self.bytes) >= 0
         splits = all(SPACE not in p.lstrip(SPACE) for p in self.ids)
         spaces = {SPACE, " ", BEGIN} if model.escape else {SPACE}
@@ -155,7 +172,7 @@ class PieceTransducer:
         self.before = self.normal if model.remove_extra else None  # applied to the text, not composed
         self.machine = tokens if self.before else compose(self.normal, tokens)
         self.start = self._nested()
-        self.paths: dict[str, tuple[int, ...]] = {}
+        self.paths = _Paths(self)
         self.pairs: dict[int, bool] = {}
 
     def _nested(self) -> dict:
@@ -264,32 +281,20 @@ class PieceTransducer:
                 waiting.append((s, last, arcs))
             s, last = e, piece
 
-    def word_ids(self, word: str) -> tuple[int, ...]:
-        found = self.paths.get(word)
-        if found is None:
-            found = self.shortest_path(word)
-            if len(word) <= 64:
-                if len(self.paths) >= self.memory_words:
-                    self.paths.clear()
-                self.paths[word] = found
-        return found
-
     def encode(self, text: str) -> list[int]:
         if not text:
             return []
         raw = self.before.apply(text) if self.before else BEGIN + text
-        get, slow = self.paths.get, self.word_ids
-        return list(chain.from_iterable([get(w) or slow(w) for w in self.words.findall(raw)]))
+        return list(chain.from_iterable(map(self.paths.__getitem__, self.words.findall(raw))))
 
     def decode(self, ids: list[int]) -> str:
         """Output side of the machine: bytes of the pieces, without the dummy prefix. Ids that are none give the replacement character."""
-        try:
-            parts = [self.out[i] for i in ids] if not ids or min(ids) >= 0 else None
-        except (IndexError, TypeError):
-            parts = None
-        if parts is None:
-            parts = [self.out[i] if i is not None and 0 <= i < len(self.out) else b"\xef\xbf\xbd" for i in ids]
-        raw = b"".join(parts).decode("utf-8", "replace")
+        known = len(self.out)
+        return self.text_of([i if i is not None and 0 <= i < known else known for i in ids])
+
+    def text_of(self, ids: list[int]) -> str:
+        """decode() of ids that the machine has put out itself."""
+        raw = b"".join(map(self.outputs.__getitem__, ids)).decode("utf-8", "replace")
         return raw[1:] if self.model.dummy_prefix and raw.startswith(" ") else raw
 
 
@@ -306,6 +311,7 @@ def machine_of(packed: tuple) -> PieceTransducer:
     if key not in _machines:
         _machines.clear()
         _machines[key] = PieceTransducer(PieceModel(*packed))
+        gc.freeze()  # the machine stays: the collector need not visit its nodes again and again
     return _machines[key]
 
 
@@ -336,7 +342,7 @@ def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", mode
                     n_tokens.append(len(out))
                     n_bytes.append(int(fallback[codes].sum()))
                     sha.append(hashlib.sha256(codes.tobytes()).hexdigest())
-                    same.append(machine.decode(out) == text)
+                    same.append(machine.text_of(out) == text)
                     lists.append(pa.array(codes.astype(np.int32)) if ids else None)
                 arrays = [pa.array(n_tokens, pa.int64()), pa.array(n_bytes, pa.int64()), pa.array(sha, pa.string()), pa.array(same, pa.bool_())]
                 if ids:
