@@ -32,6 +32,7 @@ from overlapkit.llm.common import materialise, utf8_list, whole_groups
 SEGMENT = 1 << 20  # bytes whose places fit beside a hash in one number
 LAST = 2**63 - 1
 ALONE, FIRST, FURTHER = 0, 1, 2  # roles of a sampled place among those of its gram in a batch
+ROLE = 61  # the first bit of the role in a packed place
 
 
 def gram_hashes(x: np.ndarray, gram: int) -> np.ndarray:
@@ -112,9 +113,9 @@ def _segments(texts: list[bytes | None]) -> Iterator[list[int]]:
 
 
 def anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
-    """(h, uid, place, role): sampled places; place packs the offset and how far left its windows start.
+    """(h, uid, place): sampled places; place packs a role, the offset and how far left its windows start.
 
-    role: ALONE in its batch with its gram, the FIRST of several, or a FURTHER one. Of a batch only the first
+    The role, in the bits from ROLE up, is ALONE in its batch with its gram, the FIRST of several, or a FURTHER one. Of a batch only the first
     place of a gram asks whether it occurs elsewhere; further ones are known to repeat and go
     anywhere, so a very common gram fills no task.
     """
@@ -141,10 +142,10 @@ def anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
                 _, first, which, n = np.unique(h, return_index=True, return_inverse=True, return_counts=True)
                 asks = np.zeros(len(h), bool)
                 asks[first] = True
-                role = np.where(asks, np.where(n[which] > 1, FIRST, ALONE), FURTHER).astype(np.int8)
-                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(uid), pa.array(place), pa.array(role)], ["h", "uid", "place", "role"])
+                role = np.where(asks, np.where(n[which] > 1, FIRST, ALONE), FURTHER).astype(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(uid), pa.array(place | (role << ROLE))], ["h", "uid", "place"])
 
-    return docs.select("uid", "text").mapInArrow(run, "h long, uid long, place long, role tinyint")
+    return docs.select("uid", "text").mapInArrow(run, "h long, uid long, place long")
 
 
 def repeated(found: DataFrame) -> DataFrame:
@@ -157,8 +158,9 @@ def repeated(found: DataFrame) -> DataFrame:
             if not b.num_rows:
                 continue
             h = b.column(0).to_numpy()
-            known = b.column(3).to_numpy() != ALONE
-            b = b.select(["h", "uid", "place"])
+            place = b.column(2).to_numpy()
+            known = (place >> ROLE) != ALONE
+            b = pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(place & ((1 << ROLE) - 1))], ["h", "uid", "place"])
             if held is not None:
                 same = held.column(0)[0].as_py() == h[0]
                 if tied or same:
@@ -177,7 +179,7 @@ def repeated(found: DataFrame) -> DataFrame:
             yield held
 
     # rows that ask come together by their gram; further rows that fall among them are repeated as well
-    deal = F.when(F.col("role") == FURTHER, F.xxhash64("uid", "place")).otherwise(F.col("h"))
+    deal = F.when(F.shiftright("place", ROLE) == FURTHER, F.xxhash64("uid", "place")).otherwise(F.col("h"))
     return found.repartition(deal).sortWithinPartitions("h").mapInArrow(run, "h long, uid long, place long")
 
 
